@@ -59,9 +59,8 @@ def _count_of(text: Column, signs: str) -> Column:
     return (F.length(text) - F.length(bare)).cast("long")
 
 
-def _repeat_words(windows: Column) -> Column:
-    """Words in windows found twice or more, from the windows' hashes; the sort is done only where hashes repeat."""
-    ordered = F.sort_array(F.transform(windows, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
+def _repeat_words(ordered: Column) -> Column:
+    """Words in windows found twice or more, from the sorted (hash, position) pairs of all windows."""
     again = F.transform(
         ordered,
         lambda x, i: F.when(F.get(ordered, i - 1)["h"].eqNullSafe(x["h"]) | F.get(ordered, i + 1)["h"].eqNullSafe(x["h"]), x["i"]),
@@ -94,9 +93,12 @@ def counted(docs: DataFrame) -> DataFrame:
         F.size("words").cast("long").alias("n_words"), F.length(F.concat_ws("", "words")).cast("long").alias("word_chars"),
         F.when(F.size("hashes") > WINDOW, F.transform(F.sequence(F.lit(0), F.size("hashes") - WINDOW), lambda i: F.xxhash64(*(F.get("hashes", i + k) for k in range(WINDOW))))).alias("windows"),
     )
-    return c.select(
+    # The sort is done only where hashes repeat, and in a projection of its own: a lambda would do it again for each element.
+    pairs = F.transform("windows", lambda h, i: F.struct(h.alias("h"), i.alias("i")))
+    d = c.withColumn("ordered", F.when(F.size(F.array_distinct("windows")) < F.size("windows"), F.sort_array(pairs)))
+    return d.select(
         "doc_id", "stratum", "n_words", "word_chars", "n_symbols", "n_bangs", "n_lines", "n_dup_lines",
-        F.when(F.col("windows").isNull() | (F.size(F.array_distinct("windows")) == F.size("windows")), F.lit(0).cast("long")).otherwise(_repeat_words(F.col("windows"))).alias("n_repeat_words"),
+        F.when(F.col("ordered").isNull(), F.lit(0).cast("long")).otherwise(_repeat_words(F.col("ordered"))).alias("n_repeat_words"),
     )
 
 
