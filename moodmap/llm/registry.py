@@ -4,12 +4,17 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from moodmap import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, quality_rules, secret_scan
+from . import byte_bpe, exact_dedup, quality_rules, secret_scan, token_counts
 from .common import table
 
 
+def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_rules(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -22,9 +27,13 @@ def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_dedup(table(spark, sf_dir, "documents"))
 
 
+def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op5_quality_rules": op5_quality_rules, "op7_secret_scan": op7_secret_scan, "op9_exact_dedup": op9_exact_dedup}
+    return {"op3_byte_bpe": op3_byte_bpe, "op5_quality_rules": op5_quality_rules, "op7_secret_scan": op7_secret_scan, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_quality_rules": quality_rules.sql(), "op9_exact_dedup": exact_dedup.SQL}
+    return {"op3_byte_bpe": op3_byte_bpe, "op5_quality_rules": quality_rules.sql(), "op9_exact_dedup": exact_dedup.SQL}
