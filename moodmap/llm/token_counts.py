@@ -7,9 +7,11 @@ counts as proven only where
 
 - both encodings start a token there, with the same offsets and ids for the tokens
   before and after it, and
-- a run of ASCII white space ends or begins there, over which neither kind of
-  tokenizer joins characters (one splits at white space before merging, the other
-  never merges over a word's start).
+- the tokenizer joins no characters over it: for a .json file, whose pre-tokenizer
+  drops white space, where ASCII white space begins or ends; for a .model file
+  where a blank follows another character, if no piece of the vocabulary has a
+  blank after another character (looked up once; else nothing is proven, and a
+  long text is encoded whole).
 
 Where an overlap holds no such boundary, the left chunk is extended (doubling) and
 encoded again, in the end to the right one's end, when the two become one chunk.
@@ -50,6 +52,9 @@ class JsonTokens:
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
 
+    def splits(self, before: str, after: str) -> bool:
+        return (before in SPACES) != (after in SPACES)
+
     def counts(self, texts: list[str]) -> list[int]:
         return [len(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
@@ -64,15 +69,26 @@ class PieceTokens:
         import sentencepiece
 
         self.processor = sentencepiece.SentencePieceProcessor(model_proto=content)
+        pieces = (self.processor.id_to_piece(i) for i in range(self.processor.get_piece_size()))
+        self.joins = any("\u2581" in p.lstrip("\u2581") for p in pieces)
+
+    def splits(self, before: str, after: str) -> bool:
+        return after == " " and before not in SPACES and not self.joins
 
     def counts(self, texts: list[str]) -> list[int]:
         return [len(x) for x in self.processor.encode(texts, num_threads=1)]
 
     def tokens(self, texts: list[str]) -> list[list[tuple[int, int, int]]]:
-        return [[(p.begin, p.end, p.id) for p in self.processor.encode(t, out_type="immutable_proto").pieces] for t in texts]
+        out = []
+        for t in texts:
+            char = range(len(t) + 1)  # the character at each byte
+            if not t.isascii():
+                char = [k for k, c in enumerate(t) for _ in range(len(c.encode()))] + [len(t)]
+            out.append([(char[p.begin], char[p.end], p.id) for p in self.processor.encode(t, return_type="proto").pieces])
+        return out
 
 
-def _boundary(text: str, left: list[tuple[int, int, int]], left_at: int, right: list[tuple[int, int, int]], right_at: int, end: int) -> tuple[int, int] | None:
+def _boundary(text: str, left: list[tuple[int, int, int]], left_at: int, right: list[tuple[int, int, int]], right_at: int, end: int, splits: Callable) -> tuple[int, int] | None:
     """Indices into ``left`` and ``right`` of a token with which a proven boundary begins, the middle of the overlap first."""
     starts = [a + left_at for a, _, _ in left]
     where = {(a + right_at, b + right_at, i): k for k, (a, b, i) in enumerate(right)}
@@ -87,13 +103,14 @@ def _boundary(text: str, left: list[tuple[int, int, int]], left_at: int, right:
         if around != [(x + right_at, y + right_at, z) for x, y, z in right[j - AGREE : j + AGREE]]:
             continue
         at = a + left_at
-        if at < end and around[AGREE - 1][0] < at and (text[at - 1] in SPACES) != (text[at] in SPACES):
+        if at < end and around[AGREE - 1][0] < at and splits(text[at - 1], text[at]):
             return k, j
     return None
 
 
-def resynchronised(text: str, tokens: Callable, chunk: int = CHUNK, overlap: int = OVERLAP) -> list[int]:
+def resynchronised(text: str, library: JsonTokens | PieceTokens, chunk: int = CHUNK, overlap: int = OVERLAP) -> list[int]:
     """The ids of ``text``, from overlapping chunks."""
+    tokens = library.tokens
     step = chunk - overlap
     at = list(range(0, max(1, len(text) - overlap), step))
     ends = [min(a + chunk, len(text)) for a in at]
@@ -103,17 +120,14 @@ def resynchronised(text: str, tokens: Callable, chunk: int = CHUNK, overlap: int
     taken = 0  # tokens of the current chunk that are out already
     for right_at, right_end, right in spans[1:]:
         wider = overlap
-        found = _boundary(text, current, start, right, right_at, end)
+        found = _boundary(text, current, start, right, right_at, end, library.splits)
         while found is None:
             wider *= 2
             end = min(right_at + wider, right_end)
-            # from the last boundary on, so that a chunk that grows does not begin ever further back
-            if taken:
-                start, taken = start + current[taken][0], 0
-            current = tokens([text[start:end]])[0]
+            current = tokens([text[start:end]])[0]  # what comes before its first boundary stays, and so does ``taken``
             if end >= right_end:
                 break
-            found = _boundary(text, current, start, right, right_at, end)
+            found = _boundary(text, current, start, right, right_at, end, library.splits)
         if found is None:
             continue  # the two have become one
         out += [i for _, _, i in current[taken : found[0]]]
@@ -140,7 +154,7 @@ def _counted(content: Broadcast, kind: str, limit: int, chunk: int, overlap: int
                 texts = part.column(1).to_pylist()
                 short = [k for k, t in enumerate(texts) if len(t) <= chunk]
                 n = dict(zip(short, library.counts([texts[k] for k in short]), strict=True))
-                n |= {k: len(resynchronised(t, library.tokens, chunk, overlap)) for k, t in enumerate(texts) if len(t) > chunk}
+                n |= {k: len(resynchronised(t, library, chunk, overlap)) for k, t in enumerate(texts) if len(t) > chunk}
                 counts = [n[k] for k in range(len(texts))]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t.encode()) for t in texts], pa.int64()), pa.array(counts, pa.int64()), pa.array([x > limit for x in counts])], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
