@@ -7,7 +7,7 @@ from collections.abc import Callable
 from moodmap import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, exact_dedup, quality_rules, secret_scan, token_counts
+from . import byte_bpe, exact_dedup, packing, quality_rules, secret_scan, token_counts
 from .common import table
 
 
@@ -19,6 +19,10 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_rules(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.packed(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.secret_report(table(spark, sf_dir, "documents"))
 
@@ -32,7 +36,7 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_byte_bpe": op3_byte_bpe, "op5_quality_rules": op5_quality_rules, "op7_secret_scan": op7_secret_scan, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
+    return {"op3_byte_bpe": op3_byte_bpe, "op5_quality_rules": op5_quality_rules, "op6_packing": op6_packing, "op7_secret_scan": op7_secret_scan, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:
