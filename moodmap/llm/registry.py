@@ -7,7 +7,7 @@ from collections.abc import Callable
 from moodmap import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, exact_dedup, packing, quality_rules, secret_scan, token_counts
+from . import byte_bpe, dart_minhash, exact_dedup, packing, quality_rules, secret_scan, token_counts
 from .common import table
 
 
@@ -15,6 +15,10 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op4_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dart_minhash.near_classes(table(spark, sf_dir, "documents"))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_rules(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -36,7 +40,7 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_byte_bpe": op3_byte_bpe, "op5_quality_rules": op5_quality_rules, "op6_packing": op6_packing, "op7_secret_scan": op7_secret_scan, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
+    return {"op3_byte_bpe": op3_byte_bpe, "op4_dart_minhash": op4_dart_minhash, "op5_quality_rules": op5_quality_rules, "op6_packing": op6_packing, "op7_secret_scan": op7_secret_scan, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:
