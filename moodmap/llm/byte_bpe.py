@@ -10,8 +10,8 @@ pre-token of many megabytes. A pre-token that is a token itself is taken whole.
 
 Whole texts are encoded, without special tokens; null counts as empty (0 tokens).
 Repeated rows are encoded alike; an empty table gives no rows; columns other than
-doc_id and text are not read. Workers keep encoded pre-tokens in a table of
-bounded size, which is emptied when full.
+doc_id and text are not read. Workers keep encoded pre-tokens in two
+generations of bounded size.
 """
 
 from __future__ import annotations
@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from .common import ship, whole_text
 
-CACHED = 400_000
+CACHED = 500_000
 CACHED_BYTES = 64
 BIT = [1 << i for i in range(64)]
 
@@ -72,6 +72,25 @@ class RankQueue:
         return rank, at
 
 
+class Encoded(dict):
+    """Pre-tokens with their ids in decimal, in two generations: what the full younger one held stays until the next is full."""
+
+    def __init__(self, encode):
+        super().__init__()
+        self.encode, self.older = encode, {}
+
+    def __missing__(self, piece: str) -> str:
+        ids = self.older.get(piece)
+        if ids is None:
+            ids = ",".join(map(str, self.encode(piece.encode())))
+        if len(piece) <= CACHED_BYTES:
+            if len(self) >= CACHED:
+                self.older = self.copy()
+                self.clear()
+            self[piece] = ids
+        return ids
+
+
 class ByteBpe:
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.ranks = ranks
@@ -79,7 +98,7 @@ class ByteBpe:
         self.by_text = {str(i): b for b, i in ranks.items()}
         self.pieces = regex.compile(pattern).findall
         self.queue = RankQueue(max(ranks.values()) if ranks else 0)
-        self.cache: dict[str, str] = {}
+        self.encoded = Encoded(self.encode_piece)
 
     @classmethod
     def from_file(cls, content: bytes, pattern: str) -> ByteBpe:
@@ -130,17 +149,7 @@ class ByteBpe:
 
     def encode_text(self, text: str) -> str:
         """The ids in decimal, joined by commas."""
-        cache, out = self.cache, []
-        for piece in self.pieces(text):
-            ids = cache.get(piece)
-            if ids is None:
-                ids = ",".join(map(str, self.encode_piece(piece.encode())))
-                if len(piece) <= CACHED_BYTES:
-                    if len(cache) >= CACHED:
-                        cache.clear()
-                    cache[piece] = ids
-            out.append(ids)
-        return ",".join(out)
+        return ",".join(map(self.encoded.__getitem__, self.pieces(text)))
 
     def encode(self, text: str) -> list[int]:
         return [int(x) for x in self.encode_text(text).split(",") if x]
