@@ -7,7 +7,7 @@ from collections.abc import Callable
 from moodmap import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, dart_minhash, exact_dedup, packing, quality_rules, secret_scan, token_counts
+from . import byte_bpe, dart_minhash, exact_dedup, packing, quality_rules, secret_scan, token_counts, toxicity
 from .common import table
 
 
@@ -31,6 +31,10 @@ def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.secret_report(table(spark, sf_dir, "documents"))
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_dedup(table(spark, sf_dir, "documents"))
 
@@ -40,7 +44,7 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_byte_bpe": op3_byte_bpe, "op4_dart_minhash": op4_dart_minhash, "op5_quality_rules": op5_quality_rules, "op6_packing": op6_packing, "op7_secret_scan": op7_secret_scan, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
+    return {"op3_byte_bpe": op3_byte_bpe, "op4_dart_minhash": op4_dart_minhash, "op5_quality_rules": op5_quality_rules, "op6_packing": op6_packing, "op7_secret_scan": op7_secret_scan, "op8_toxicity": op8_toxicity, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:
