@@ -26,7 +26,6 @@ from __future__ import annotations
 
 import hashlib
 import os
-from bisect import bisect_left
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
@@ -41,6 +40,21 @@ CHUNK, OVERLAP, AGREE = 8192, 256, 2
 SPACES = " \t\n\r"
 
 
+class JsonChunk:
+    """An encoded chunk of the tokenizers library, asked for single tokens only."""
+
+    def __init__(self, encoding):
+        self.encoding, self.ids = encoding, encoding.ids
+
+    def starting(self, at: int) -> int | None:
+        """The first token that starts at a character."""
+        k = self.encoding.char_to_token(at)
+        return k if k is not None and self.span(k)[0] == at else None
+
+    def span(self, k: int) -> tuple[int, int]:
+        return self.encoding.token_to_chars(k)
+
+
 class JsonTokens:
     """The tokenizers library."""
 
@@ -58,8 +72,28 @@ class JsonTokens:
     def counts(self, texts: list[str]) -> list[int]:
         return [len(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def tokens(self, texts: list[str]) -> list[list[tuple[int, int, int]]]:
-        return [[(a, b, i) for (a, b), i in zip(e.offsets, e.ids, strict=True)] for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+    def chunks(self, texts: list[str]) -> list[JsonChunk]:
+        return [JsonChunk(e) for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+
+
+class PieceChunk:
+    """An encoded chunk of the sentencepiece library, whose offsets are in bytes."""
+
+    def __init__(self, text: str, pieces):
+        char = range(len(text) + 1)  # the character at each byte
+        if not text.isascii():
+            char = [k for k, c in enumerate(text) for _ in range(len(c.encode()))] + [len(text)]
+        self.ids = [p.id for p in pieces]
+        self.spans = [(char[p.begin], char[p.end]) for p in pieces]
+        self.first: dict[int, int] = {}
+        for k, (a, _) in enumerate(self.spans):
+            self.first.setdefault(a, k)
+
+    def starting(self, at: int) -> int | None:
+        return self.first.get(at)
+
+    def span(self, k: int) -> tuple[int, int]:
+        return self.spans[k]
 
 
 class PieceTokens:
@@ -78,61 +112,48 @@ class PieceTokens:
     def counts(self, texts: list[str]) -> list[int]:
         return [len(x) for x in self.processor.encode(texts, num_threads=1)]
 
-    def tokens(self, texts: list[str]) -> list[list[tuple[int, int, int]]]:
-        out = []
-        for t in texts:
-            char = range(len(t) + 1)  # the character at each byte
-            if not t.isascii():
-                char = [k for k, c in enumerate(t) for _ in range(len(c.encode()))] + [len(t)]
-            out.append([(char[p.begin], char[p.end], p.id) for p in self.processor.encode(t, return_type="proto").pieces])
-        return out
+    def chunks(self, texts: list[str]) -> list[PieceChunk]:
+        return [PieceChunk(t, self.processor.encode(t, return_type="proto").pieces) for t in texts]
 
 
-def _boundary(text: str, left: list[tuple[int, int, int]], left_at: int, right: list[tuple[int, int, int]], right_at: int, end: int, splits: Callable) -> tuple[int, int] | None:
+def _boundary(text: str, left, left_at: int, right, right_at: int, end: int, splits: Callable) -> tuple[int, int] | None:
     """Indices into ``left`` and ``right`` of a token with which a proven boundary begins, the middle of the overlap first."""
-    starts = [a + left_at for a, _, _ in left]
-    where = {(a + right_at, b + right_at, i): k for k, (a, b, i) in enumerate(right)}
-    first = bisect_left(starts, right_at)
-    tries = sorted(range(max(first, AGREE), len(left) - AGREE + 1), key=lambda k: abs(2 * k - first - len(left)))
-    for k in tries:
-        a, b, i = left[k]
-        j = where.get((a + left_at, b + left_at, i))
-        if j is None or j < AGREE or j + AGREE > len(right):
+    middle = (right_at + end) // 2
+    for at in sorted(range(right_at + 1, end), key=lambda x: abs(x - middle)):
+        if not splits(text[at - 1], text[at]):
+            continue
+        k, j = left.starting(at - left_at), right.starting(at - right_at)
+        if k is None or j is None or min(k, j) < AGREE or k + AGREE > len(left.ids) or j + AGREE > len(right.ids):
             continue
-        around = [(x + left_at, y + left_at, z) for x, y, z in left[k - AGREE : k + AGREE]]
-        if around != [(x + right_at, y + right_at, z) for x, y, z in right[j - AGREE : j + AGREE]]:
+        if left.ids[k - AGREE : k + AGREE] != right.ids[j - AGREE : j + AGREE]:
             continue
-        at = a + left_at
-        if at < end and around[AGREE - 1][0] < at and splits(text[at - 1], text[at]):
+        if all(x + left_at == y + right_at for d in range(-AGREE, AGREE) for x, y in zip(left.span(k + d), right.span(j + d), strict=True)):
             return k, j
     return None
 
 
-def resynchronised(text: str, library: JsonTokens | PieceTokens, chunk: int = CHUNK, overlap: int = OVERLAP) -> list[int]:
-    """The ids of ``text``, from overlapping chunks."""
-    tokens = library.tokens
-    step = chunk - overlap
-    at = list(range(0, max(1, len(text) - overlap), step))
+def resynchronised(text: str, library: JsonTokens | PieceTokens, chunk: int = CHUNK, overlap: int = OVERLAP) -> Iterator[list[int]]:
+    """The ids of ``text``, in parts, from overlapping chunks."""
+    at = list(range(0, max(1, len(text) - overlap), chunk - overlap))
     ends = [min(a + chunk, len(text)) for a in at]
-    spans = list(zip(at, ends, tokens([text[a:b] for a, b in zip(at, ends, strict=True)]), strict=True))
-    out: list[int] = []
-    start, end, current = spans[0]
+    encoded = library.chunks([text[a:b] for a, b in zip(at, ends, strict=True)])
+    start, end, current = at[0], ends[0], encoded[0]
     taken = 0  # tokens of the current chunk that are out already
-    for right_at, right_end, right in spans[1:]:
+    for right_at, right_end, right in zip(at[1:], ends[1:], encoded[1:], strict=True):
         wider = overlap
         found = _boundary(text, current, start, right, right_at, end, library.splits)
         while found is None:
             wider *= 2
             end = min(right_at + wider, right_end)
-            current = tokens([text[start:end]])[0]  # what comes before its first boundary stays, and so does ``taken``
+            current = library.chunks([text[start:end]])[0]  # what comes before its first boundary stays, and so does ``taken``
             if end >= right_end:
                 break
             found = _boundary(text, current, start, right, right_at, end, library.splits)
         if found is None:
             continue  # the two have become one
-        out += [i for _, _, i in current[taken : found[0]]]
+        yield current.ids[taken : found[0]]
         start, end, current, taken = right_at, right_end, right, found[1]
-    return out + [i for _, _, i in current[taken:]]
+    yield current.ids[taken:]
 
 
 _loaded: dict[str, JsonTokens | PieceTokens] = {}
@@ -154,7 +175,7 @@ def _counted(content: Broadcast, kind: str, limit: int, chunk: int, overlap: int
                 texts = part.column(1).to_pylist()
                 short = [k for k, t in enumerate(texts) if len(t) <= chunk]
                 n = dict(zip(short, library.counts([texts[k] for k in short]), strict=True))
-                n |= {k: len(resynchronised(t, library, chunk, overlap)) for k, t in enumerate(texts) if len(t) > chunk}
+                n |= {k: sum(map(len, resynchronised(t, library, chunk, overlap))) for k, t in enumerate(texts) if len(t) > chunk}
                 counts = [n[k] for k in range(len(texts))]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t.encode()) for t in texts], pa.int64()), pa.array(counts, pa.int64()), pa.array([x > limit for x in counts])], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
