@@ -6,11 +6,20 @@ from collections.abc import Callable
 
 from moodmap import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import byte_bpe, dart_minhash, exact_dedup, packing, quality_rules, secret_scan, token_counts, toxicity
+from . import byte_bpe, chat_format, dart_minhash, exact_dedup, packing, quality_rules, secret_scan, token_counts, toxicity
 from .common import table
 
 
+def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    ok = "</s>[INST] ok [/INST]"
+    added = spark.createDataFrame([(-7, 0, "user", ok), (-7, 1, "assistant", ok)], turns.schema)
+    parts = turns.unionByName(added).select("conv_id", "turn", "role", chat_format.text_part(F.col("text")).alias("parts"))
+    return chat_format.read_back(chat_format.chat_format(parts))
+
+
 def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
@@ -43,9 +52,13 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+QUERIES = (op2_chat_format, op3_byte_bpe, op4_dart_minhash, op5_quality_rules, op6_packing, op7_secret_scan, op8_toxicity, op9_exact_dedup, op10_token_counts)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_byte_bpe": op3_byte_bpe, "op4_dart_minhash": op4_dart_minhash, "op5_quality_rules": op5_quality_rules, "op6_packing": op6_packing, "op7_secret_scan": op7_secret_scan, "op8_toxicity": op8_toxicity, "op9_exact_dedup": op9_exact_dedup, "op10_token_counts": op10_token_counts}
+    return {q.__name__: q for q in QUERIES}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_byte_bpe": op3_byte_bpe, "op5_quality_rules": quality_rules.sql(), "op9_exact_dedup": exact_dedup.SQL}
+    """Only what SQL can express; the tests hold the others against brute force or the libraries."""
+    return {"op2_chat_format": chat_format.SQL, "op5_quality_rules": quality_rules.sql(), "op9_exact_dedup": exact_dedup.SQL}
