@@ -8,10 +8,16 @@ from moodmap import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_bpe, chat_format, dart_minhash, exact_dedup, packing, quality_rules, secret_scan, token_counts, toxicity
+from . import byte_bpe, chat_format, dart_minhash, exact_dedup, packing, pii_feistel, quality_rules, secret_scan, token_counts, toxicity
 from .common import table
 
 
+def op1_pii_feistel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The key comes from the session; the default is for trials only."""
+    key = spark.conf.get("spark.moodmap.pii.key", "a key for trials only")
+    return pii_feistel.pseudonymised(table(spark, sf_dir, "documents").select("doc_id", "text"), key)
+
+
 def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     ok = "</s>[INST] ok [/INST]"
@@ -52,7 +58,7 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
-QUERIES = (op2_chat_format, op3_byte_bpe, op4_dart_minhash, op5_quality_rules, op6_packing, op7_secret_scan, op8_toxicity, op9_exact_dedup, op10_token_counts)
+QUERIES = (op1_pii_feistel, op2_chat_format, op3_byte_bpe, op4_dart_minhash, op5_quality_rules, op6_packing, op7_secret_scan, op8_toxicity, op9_exact_dedup, op10_token_counts)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
