@@ -62,3 +62,16 @@ def ship(spark: SparkSession) -> None:
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def text_id(name: str = "text") -> Column:
+    """Tells rows of one doc_id apart that have different texts."""
+    return F.xxhash64(whole_text(name))
+
+
+def rows_kept(docs: DataFrame, kept: DataFrame) -> DataFrame:
+    """The rows of ``docs`` whose doc_id (nulls are equal) and text_id are in ``kept``, each once."""
+    with_id = docs.withColumn("kept_text_id", text_id())
+    wanted = kept.select(F.col("doc_id").alias("kept_doc_id"), F.col("text_id").alias("kept_id")).distinct()
+    joined = with_id.join(wanted, with_id["doc_id"].eqNullSafe(F.col("kept_doc_id")) & (F.col("kept_text_id") == F.col("kept_id")), "left_semi")
+    return joined.dropDuplicates(["doc_id", "kept_text_id"]).select(*docs.columns)

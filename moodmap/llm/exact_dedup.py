@@ -26,7 +26,10 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE_RUN, ship, staged, whole_text
+from .common import SPACE_RUN, rows_kept, ship, staged, text_id, whole_text
+
+
+COLUMNS = ("doc_id", "digest", "text_id", "row_no", "group_size", "first")
 
 
 def shrink(counts: dict[bytes, int], counters: int) -> dict[bytes, int]:
@@ -51,12 +54,12 @@ def summaries(counters: int):
 
 
 def exact_dedup(docs: DataFrame, counters: int = 2047, heavy_share: int = 512) -> DataFrame:
-    """doc_id, keep_id, group_size, kept, text_sha256: one row for each row of ``docs``."""
+    """doc_id, keep_id, group_size, kept, text_sha256, text_id: one row for each row of ``docs``."""
     if counters <= heavy_share:
         raise ValueError("counters must be above heavy_share")
     ship(docs.sparkSession)
     digest = F.unhex(F.sha2(F.regexp_replace(whole_text(), SPACE_RUN, " "), 256))
-    rows = staged(docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest.alias("digest"), F.monotonically_increasing_id().alias("row_no")), "digests")
+    rows = staged(docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest.alias("digest"), text_id().alias("text_id"), F.monotonically_increasing_id().alias("row_no")), "digests")
     order = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id"), F.col("row_no"))
 
     total = F.broadcast(rows.agg(F.count("*").alias("n")))
@@ -69,16 +72,22 @@ def exact_dedup(docs: DataFrame, counters: int = 2047, heavy_share: int = 512) -
     heavy = marked.where(F.col("first").isNotNull())
     same = Window.partitionBy("digest")
     light = rows.join(F.broadcast(winners.select("digest")), "digest", "left_anti").withColumns({"group_size": F.count("*").over(same), "first": F.min(order).over(same)})
-    both = heavy.select("doc_id", "digest", "row_no", "group_size", "first").unionByName(light.select("doc_id", "digest", "row_no", "group_size", "first"))
+    both = heavy.select(*COLUMNS).unionByName(light.select(*COLUMNS))
     return both.select(
         "doc_id",
         F.col("first.doc_id").alias("keep_id"),
         "group_size",
         (F.col("row_no") == F.col("first.row_no")).alias("kept"),
         F.lower(F.hex("digest")).alias("text_sha256"),
+        "text_id",
     )
 
 
+def deduplicated(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs`` that stay, with all their columns."""
+    return rows_kept(docs, exact_dedup(docs).where("kept"))
+
+
 SQL = r"""
 WITH d AS (SELECT doc_id, sha256(regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]+', ' ', 'g')) AS h FROM documents)
 SELECT doc_id, min(doc_id) OVER (PARTITION BY h) AS keep_id, count(*) OVER (PARTITION BY h) AS group_size,

@@ -25,7 +25,9 @@ from __future__ import annotations
 
 import hashlib
 import os
+import sys
 import zlib
+from array import array
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
@@ -50,6 +52,7 @@ class WordIds(dict):
     """
 
     def __init__(self, content: bytes):
+        assert sys.byteorder == "little" and array("I").itemsize == 4
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -60,17 +63,31 @@ class WordIds(dict):
             raise ValueError("the tokenizer does not drop white space")
         super().__init__({"": b""})
 
-    def __missing__(self, stretch: str) -> bytes:
-        ids = np.array(self.tokenizer.encode(stretch, add_special_tokens=False).ids, "<u4").tobytes()
+        self.older: dict[str, bytes] = {}
+
+    def keep(self, stretch: str, ids: bytes) -> bytes:
+        """In two generations: what the full younger one held stays until the next is full."""
         if len(stretch) <= CACHED_CHARS:
             if len(self) >= CACHED:
+                self.older = self.copy()
                 self.clear()
                 self[""] = b""
             self[stretch] = ids
         return ids
 
-    def ids(self, text: str) -> bytes:
-        return b"".join(map(self.__getitem__, text.replace("\n", " ").replace("\t", " ").split(" ")))
+    def __missing__(self, stretch: str) -> bytes:
+        ids = self.older.get(stretch)
+        if ids is None:
+            ids = array("I", self.tokenizer.encode(stretch, add_special_tokens=False).ids).tobytes()
+        return self.keep(stretch, ids)
+
+    def ids(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text; stretches not known are encoded in one call."""
+        split = [t.replace("\n", " ").replace("\t", " ").split(" ") for t in texts]
+        new = [x for x in set().union(*split).difference(self) if x not in self.older and len(x) <= CACHED_CHARS]
+        for x, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
+            self.keep(x, array("I", e.ids).tobytes())
+        return [b"".join(map(self.__getitem__, x)) for x in split]
 
 
 _loaded: dict[str, WordIds] = {}
@@ -90,12 +107,14 @@ def _cut(content: Broadcast, window: int, closing: int):
         words = loaded(content.value)
         for batch in batches:
             rows: list[tuple[int | None, int, int, int, int]] = []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = words.ids(text.as_py()) + tail
-                n = len(ids) // 4
-                for at in range(0, n, window):
-                    part = ids[4 * at : 4 * (at + window)]
-                    rows.append((doc, at, len(part) // 4, zlib.crc32(part), n))
+            for k in range(0, batch.num_rows, 256):
+                some = batch.slice(k, 256)
+                for doc, ids in zip(some.column(0).to_pylist(), words.ids(some.column(1).to_pylist()), strict=True):
+                    ids += tail
+                    n = len(ids) // 4
+                    for at in range(0, n, window):
+                        part = ids[4 * at : 4 * (at + window)]
+                        rows.append((doc, at, len(part) // 4, zlib.crc32(part), n))
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (zip(*rows, strict=True) if rows else [[]] * 5)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
 
     return run

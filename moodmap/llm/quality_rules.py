@@ -73,23 +73,25 @@ def _repeat_words(ordered: Column) -> Column:
     return covered.cast("long")
 
 
-def counted(docs: DataFrame) -> DataFrame:
-    """The base counts of each document, and those the rules need besides."""
+def counted(docs: DataFrame, risk: Risk, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """``keep`` (as kept_0 and so on), the base counts of each document, and those the rules need besides."""
     text = whole_text()
-    base = docs.select("doc_id", F.col("lang").alias("stratum"), text.alias("text"))
+    known = F.when(F.col("lang").isin(*risk.strata), F.col("lang")).otherwise(F.lit("other"))
+    kept = [f"kept_{i}" for i in range(len(keep))]
+    base = docs.select(*(F.col(c).alias(k) for c, k in zip(keep, kept, strict=True)), known.alias("stratum"), text.alias("text"))
     a = base.select(
-        "doc_id", "stratum", "text",
+        *kept, "stratum", "text",
         F.regexp_extract_all("text", F.lit(WORD), F.lit(0)).alias("words"),
         F.filter(F.split("text", "\n"), lambda x: x.rlike(WORD)).alias("lines"),
     )
     b = a.select(
-        "doc_id", "stratum", "words",
+        *kept, "stratum", "words",
         F.transform("words", lambda w: F.xxhash64(w)).alias("hashes"),
         _count_of(F.col("text"), "#*$%&|<>").alias("n_symbols"), _count_of(F.col("text"), "!").alias("n_bangs"),
         F.size("lines").cast("long").alias("n_lines"), (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
     )
     c = b.select(
-        "doc_id", "stratum", "n_symbols", "n_bangs", "n_lines", "n_dup_lines",
+        *kept, "stratum", "n_symbols", "n_bangs", "n_lines", "n_dup_lines",
         F.size("words").cast("long").alias("n_words"), F.length(F.concat_ws("", "words")).cast("long").alias("word_chars"),
         F.when(F.size("hashes") > WINDOW, F.transform(F.sequence(F.lit(0), F.size("hashes") - WINDOW), lambda i: F.xxhash64(*(F.get("hashes", i + k) for k in range(WINDOW))))).alias("windows"),
     )
@@ -97,7 +99,7 @@ def counted(docs: DataFrame) -> DataFrame:
     pairs = F.transform("windows", lambda h, i: F.struct(h.alias("h"), i.alias("i")))
     d = c.withColumn("ordered", F.when(F.size(F.array_distinct("windows")) < F.size("windows"), F.sort_array(pairs)))
     return d.select(
-        "doc_id", "stratum", "n_words", "word_chars", "n_symbols", "n_bangs", "n_lines", "n_dup_lines",
+        *kept, "stratum", "n_words", "word_chars", "n_symbols", "n_bangs", "n_lines", "n_dup_lines",
         F.when(F.col("ordered").isNull(), F.lit(0).cast("long")).otherwise(_repeat_words(F.col("ordered"))).alias("n_repeat_words"),
     )
 
@@ -154,23 +156,37 @@ def thresholds(counts: DataFrame, labels: DataFrame, risk: Risk) -> DataFrame:
     return best.select("stratum", "rule", "b.*")
 
 
-def quality_rules(docs: DataFrame, labels: DataFrame, risk: Risk = Risk()) -> DataFrame:
-    """doc_id, the base counts, base_failed, kept, and the rules failed: one row for each document."""
-    known = F.when(F.col("stratum").isin(*risk.strata), F.col("stratum")).otherwise(F.lit("other"))
-    counts = staged(counted(docs).withColumn("stratum", known), "quality")
+def cutoffs(counts: DataFrame, labels: DataFrame, risk: Risk) -> DataFrame:
+    """stratum and a cutoff for each rule (null: off): at most one row for each declared stratum and one for the rest."""
     cut = thresholds(counts, labels, risk)
-    names = [name for name, _ in risk.grids]
-    wide = cut.groupBy("stratum").agg(*(F.max(F.when(F.col("rule") == n, F.col("cutoff"))).alias(f"cut_{n}") for n in names))
-    wide = staged(wide, "cutoffs")  # at most one row for each declared stratum
+    return staged(cut.groupBy("stratum").agg(*(F.max(F.when(F.col("rule") == n, F.col("cutoff"))).alias(f"cut_{n}") for n, _ in risk.grids)), "cutoffs")
+
+
+def judged(counts: DataFrame, cuts: DataFrame, risk: Risk) -> DataFrame:
+    """``counts`` with base_failed, rules_failed and kept."""
     base_failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
-    failed = F.array_compact(F.array(*(F.when(_mille(*VALUES[n]) > F.col(f"cut_{n}"), F.lit(n)) for n in names)))
-    judged = counts.join(F.broadcast(wide), "stratum", "left").withColumns({"base_failed": base_failed, "rules_failed": failed})
-    return judged.select(
-        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
-        (~F.col("base_failed") & (F.size("rules_failed") == 0)).alias("kept"), F.array_join(F.array_sort("rules_failed"), ",").alias("rules_failed"),
+    failed = F.array_sort(F.array_compact(F.array(*(F.when(_mille(*VALUES[n]) > F.col(f"cut_{n}"), F.lit(n)) for n, _ in risk.grids))))
+    out = counts.join(F.broadcast(cuts), "stratum", "left").withColumns({"base_failed": base_failed, "rules_failed": failed})
+    return out.withColumn("kept", ~F.col("base_failed") & (F.size("rules_failed") == 0))
+
+
+def quality_rules(docs: DataFrame, labels: DataFrame, risk: Risk = Risk()) -> DataFrame:
+    """doc_id, the base counts, base_failed, kept, and the rules failed: one row for each document."""
+    counts = staged(counted(docs, risk).withColumnRenamed("kept_0", "doc_id"), "quality")
+    return judged(counts, cutoffs(counts, labels, risk), risk).select(
+        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", F.array_join("rules_failed", ",").alias("rules_failed")
     )
 
 
+def filtered(docs: DataFrame, labels: DataFrame, risk: Risk = Risk()) -> DataFrame:
+    """The rows of ``docs`` that are kept, with all their columns; counts are made again beside the text, which is cheaper than a join."""
+    counts = staged(counted(docs, risk).withColumnRenamed("kept_0", "doc_id"), "quality")
+    cuts = cutoffs(counts, labels, risk)
+    names = tuple(docs.columns)
+    kept = judged(counted(docs, risk, names), cuts, risk).where("kept")
+    return kept.select(*(F.col(f"kept_{i}").alias(c) for i, c in enumerate(names)))
+
+
 def sql(risk: Risk = Risk()) -> str:
     """The same in DuckDB's SQL; the tail there by the log-gamma function."""
     steps = ", ".join(f"('{name}', {cut})" for name, grid in risk.grids for cut in grid)
