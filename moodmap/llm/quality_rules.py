@@ -101,6 +101,7 @@ def counted(docs: DataFrame, risk: Risk, keep: tuple[str, ...] = ("doc_id",)) ->
     return d.select(
         *kept, "stratum", "n_words", "word_chars", "n_symbols", "n_bangs", "n_lines", "n_dup_lines",
         F.when(F.col("ordered").isNull(), F.lit(0).cast("long")).otherwise(_repeat_words(F.col("ordered"))).alias("n_repeat_words"),
+        F.monotonically_increasing_id().alias("row_no"),  # a filter that needs it stays above this projection, else its terms would be made anew for each use
     )
 
 
@@ -183,7 +184,7 @@ def filtered(docs: DataFrame, labels: DataFrame, risk: Risk = Risk()) -> DataFra
     counts = staged(counted(docs, risk).withColumnRenamed("kept_0", "doc_id"), "quality")
     cuts = cutoffs(counts, labels, risk)
     names = tuple(docs.columns)
-    kept = judged(counted(docs, risk, names), cuts, risk).where("kept")
+    kept = judged(counted(docs, risk, names), cuts, risk).where("kept AND row_no >= 0")
     return kept.select(*(F.col(f"kept_{i}").alias(c) for i, c in enumerate(names)))
 
 
