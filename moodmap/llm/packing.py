@@ -41,14 +41,15 @@ from .byte_bpe import vocabulary
 from .common import ship, staged, whole_text
 
 WINDOW, CLOSING = 4096, 2
-CACHED, CACHED_CHARS = 400_000, 64
+CACHED, CACHED_CHARS = 1_000_000, 64  # at most about 400 MB for a worker
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
-class WordIds(dict):
+class WordIds:
     """Ids of stretches between blanks, as little-endian unsigned 32-bit values; looked up, or encoded and kept.
 
     Only for tokenizers whose pre-tokenizer drops white space, so that stretches are encoded alone as in a text.
+    Stretches are kept in two generations: what the full younger one held stays until the next is full.
     """
 
     def __init__(self, content: bytes):
@@ -59,35 +60,27 @@ class WordIds(dict):
         self.tokenizer = Tokenizer.from_str(content.decode())
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
-        if self.tokenizer.encode("a \n\t b", add_special_tokens=False).ids != self.tokenizer.encode("a", add_special_tokens=False).ids + self.tokenizer.encode("b", add_special_tokens=False).ids:
+        one, two, both = (e.ids for e in self.tokenizer.encode_batch(["a", "b", "a \n\t b"], add_special_tokens=False))
+        if one + two != both:
             raise ValueError("the tokenizer does not drop white space")
-        super().__init__({"": b""})
-
+        self.younger: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
 
-    def keep(self, stretch: str, ids: bytes) -> bytes:
-        """In two generations: what the full younger one held stays until the next is full."""
-        if len(stretch) <= CACHED_CHARS:
-            if len(self) >= CACHED:
-                self.older = self.copy()
-                self.clear()
-                self[""] = b""
-            self[stretch] = ids
-        return ids
-
-    def __missing__(self, stretch: str) -> bytes:
-        ids = self.older.get(stretch)
-        if ids is None:
-            ids = array("I", self.tokenizer.encode(stretch, add_special_tokens=False).ids).tobytes()
-        return self.keep(stretch, ids)
-
     def ids(self, texts: list[str]) -> list[bytes]:
         """The ids of each text; stretches not known are encoded in one call."""
+        if len(self.younger) > CACHED:
+            self.younger, self.older = {}, self.younger
         split = [t.replace("\n", " ").replace("\t", " ").split(" ") for t in texts]
-        new = [x for x in set().union(*split).difference(self) if x not in self.older and len(x) <= CACHED_CHARS]
-        for x, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.keep(x, array("I", e.ids).tobytes())
-        return [b"".join(map(self.__getitem__, x)) for x in split]
+        fresh = set().union(*split).difference(self.younger)
+        known = {x: self.older[x] for x in fresh.intersection(self.older)}
+        new = list(fresh.difference(known))
+        self.younger.update(known)
+        self.younger.update(zip(new, (array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(new, add_special_tokens=False)), strict=True))
+        out = [b"".join(map(self.younger.__getitem__, x)) for x in split]
+        for x in new:
+            if len(x) > CACHED_CHARS:
+                del self.younger[x]
+        return out
 
 
 _loaded: dict[str, WordIds] = {}
