@@ -41,11 +41,16 @@ def _signed(polarity: Column, before: Column, word: Column, rules: Rules) -> Col
     return F.when(flip, -polarity).otherwise(polarity)
 
 
+def _with_before(t: str) -> Column:
+    """word and before (the token before it, null at first). No lambda: one would make the tokens anew for each element. The last pair has
+    no word; joins and lookups drop it."""
+    return F.arrays_zip(F.col(t).alias("word"), F.concat(F.array(F.lit(None).cast("string")), F.col(t)).alias("before"))
+
+
 def hits(msgs: DataFrame, lexicon: DataFrame, rules: Rules = Rules(), key: str = "msg_id", entries: int = 10_000) -> DataFrame:
     """key, pos, word, sign: every lexicon word in a message, flipped after a negator. The previous token is read inside the array,
-    so no window is needed; messages' texts are dropped before rows multiply."""
-    paired = msgs.select(key, tokens("text").alias("t")).select(key, F.transform("t", lambda w, i: F.struct(i.alias("pos"), w.alias("word"), F.get("t", i - 1).alias("before"))).alias("t"))
-    rows = paired.select(key, F.explode("t").alias("t")).select(key, "t.*")
+    so no window is needed; texts are dropped before rows multiply."""
+    rows = msgs.select(key, tokens("text").alias("t")).select(key, F.posexplode(_with_before("t")).alias("pos", "t")).select(key, "pos", "t.*")
     met = rows.join(small(lexicon.select("word", "polarity"), entries), "word")
     return met.select(key, "pos", "word", _signed(F.col("polarity"), F.coalesce("before", F.lit("")), F.col("word"), rules).alias("sign"))
 
@@ -76,7 +81,8 @@ def classify_array(msgs: DataFrame, lexicon: DataFrame, rules: Rules = Rules(),
         raise ValueError("too large for a map")
     one = lexicon.agg(F.map_from_entries(F.collect_list(F.struct("word", "polarity"))).alias("lex"))
     paired = msgs.select(key, *keep, tokens("text").alias("t")).crossJoin(F.broadcast(one))
-    signs = F.transform("t", lambda w, i: _signed(F.try_element_at("lex", w), F.coalesce(F.get("t", i - 1), F.lit("")), w, rules))
+    known = F.filter(_with_before("t"), lambda x: x["word"].isNotNull())
+    signs = F.transform(known, lambda x: _signed(F.try_element_at("lex", x["word"]), F.coalesce(x["before"], F.lit("")), x["word"], rules))
     found = paired.select(key, *keep, F.array_compact(signs).alias("s"))
     n = lambda v: F.size(F.filter("s", lambda x: x == v)).cast("long")
     out = found.select(key, *keep, n(1).alias("n_pos"), n(-1).alias("n_neg"), F.coalesce(F.try_element_at("s", F.lit(-1)), F.lit(0)).cast("int").alias("last_sign"))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.functions import PandasUDFType
 
 from ..functions.text import NEGATORS_ALL, tokens
 from ..operators import classify as cl
@@ -189,12 +190,11 @@ query("fn_json", "SELECT event_id, (props->>'k')::BIGINT AS k FROM events")(lamb
 @query("u_score_agg", f"WITH {_PM} SELECT region_id, round(100::DOUBLE * avg(verdict), 6) AS score FROM pm GROUP BY region_id")
 def u_score_agg(spark, sf):
     """A grouped aggregate in pandas, as a cross-check of the built-in mean; sums of a region's users come first, so groups are small."""
-    import pandas as pd
-
-    @F.pandas_udf("double")
-    def mean(s: pd.Series, n: pd.Series) -> float:
+    def mean_of(s, n):
         return 100.0 * s.sum() / n.sum()
 
+    mean = F.pandas_udf(mean_of, "double", PandasUDFType.GROUPED_AGG)
+
     users = rq.moods(spark, sf, 5).where("region_id >= 0").groupBy("region_id", "user_id").agg(F.sum("verdict").alias("s"), F.count("*").alias("n"))
     return users.groupBy("region_id").agg(F.round(mean("s", "n"), 6).alias("score"))
 

@@ -47,12 +47,12 @@ def located(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id").join(users, "user_id").crossJoin(F.broadcast(documents))
 
     def jitter(prime: int):
-        return 0.5 + ((F.col("event_id") * prime) % 1401 - 700).cast("double") / 1000
+        return ((F.col("event_id") * prime) % 1401 - 700).cast("double") / 1000
 
     return e.select(
         F.col("event_id").alias("msg_id"), "user_id", "ts", (F.col("event_id") % F.col("n_docs")).alias("doc_id"),
-        ((F.col("c_nationkey") % 5).cast("double") + jitter(7919)).alias("lon"),
-        (F.floor(F.col("c_nationkey") / 5).cast("double") + jitter(104729)).alias("lat"),
+        ((F.col("c_nationkey") % 5).cast("double") + 0.5 + jitter(7919)).alias("lon"),
+        (F.floor(F.col("c_nationkey") / 5).cast("double") + 0.5 + jitter(104729)).alias("lat"),
         F.col("c_nationkey").alias("n_nationkey"), "c_mktsegment", (F.col("event_id") % 20 == 0).alias("located"),
     )
 

@@ -18,7 +18,7 @@ DELAY = "1 hour"
 def events(spark: SparkSession, sf: str) -> DataFrame:
     """msg_id, user_id, ts (with zone), doc_id as a stream."""
     n = src.table(spark, sf, "documents").agg(F.count("*").alias("n"))
-    e = spark.readStream.schema(src.EVENT).parquet(f"{sf}/events.parquet")
+    e = spark.readStream.schema(src.EVENT).parquet(f"{sf}/event[s].parquet")  # as a pattern the table may be one file too
     rows = e.select(F.col("event_id").alias("msg_id"), "user_id", F.col("ts").cast("timestamp").alias("ts"))
     return rows.join(F.broadcast(n)).select("msg_id", "user_id", "ts", (F.col("msg_id") % F.col("n")).alias("doc_id"))
 
