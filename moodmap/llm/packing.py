@@ -41,7 +41,8 @@ from .byte_bpe import vocabulary
 from .common import ship, staged, whole_text
 
 WINDOW, CLOSING = 4096, 2
-CACHED, CACHED_CHARS = 1_000_000, 64  # at most about 400 MB for a worker
+CACHED, CACHED_CHARS = 600_000, 32  # at most about 250 MB for a worker
+MARK = "\x7f"
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
@@ -60,12 +61,31 @@ class WordIds:
         self.tokenizer = Tokenizer.from_str(content.decode())
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
+        self.mark = self.tokenizer.encode(MARK, add_special_tokens=False).ids
         one, two, both = (e.ids for e in self.tokenizer.encode_batch(["a", "b", "a \n\t b"], add_special_tokens=False))
         if one + two != both:
             raise ValueError("the tokenizer does not drop white space")
         self.younger: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
 
+    def encoded(self, stretches: list[str]) -> list[bytes]:
+        """Each one's ids. Many go in one text, parted by a sign that has one token of its own and stands in none of them."""
+        plain = [x for x in stretches if MARK not in x and "<" not in x] if len(self.mark) == 1 else []
+        out: dict[str, bytes] = {}
+        groups = [plain[k : k + 500] for k in range(0, len(plain), 500)]
+        for group, e in zip(groups, self.tokenizer.encode_batch_fast([f" {MARK} ".join(g) for g in groups], add_special_tokens=False), strict=True):
+            ids = np.array(e.ids, "<u4")
+            cuts = np.flatnonzero(ids == self.mark[0])
+            if len(cuts) != len(group) - 1:
+                raise ValueError("a mark was lost")
+            whole = ids.tobytes()
+            for x, a, b in zip(group, [0, *((cuts + 1) * 4).tolist()], [*(cuts * 4).tolist(), len(whole)], strict=True):
+                out[x] = whole[a:b]
+        odd = [x for x in stretches if x not in out]
+        for x, e in zip(odd, self.tokenizer.encode_batch_fast(odd, add_special_tokens=False), strict=True):
+            out[x] = array("I", e.ids).tobytes()
+        return [out[x] for x in stretches]
+
     def ids(self, texts: list[str]) -> list[bytes]:
         """The ids of each text; stretches not known are encoded in one call."""
         if len(self.younger) > CACHED:
@@ -75,7 +95,7 @@ class WordIds:
         known = {x: self.older[x] for x in fresh.intersection(self.older)}
         new = list(fresh.difference(known))
         self.younger.update(known)
-        self.younger.update(zip(new, (array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(new, add_special_tokens=False)), strict=True))
+        self.younger.update(zip(new, self.encoded(new), strict=True))
         out = [b"".join(map(self.younger.__getitem__, x)) for x in split]
         for x in new:
             if len(x) > CACHED_CHARS:
