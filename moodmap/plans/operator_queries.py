@@ -118,7 +118,7 @@ query(
 def _ranks(df):
     v = Window.partitionBy("parent_id").orderBy(F.desc("x"))
     w = Window.partitionBy("parent_id").orderBy(F.desc("x"), "region_id")
-    return df.select("region_id", F.row_number().over(w).alias("rn"), F.rank().over(v).alias("rk"), F.dense_rank().over(v).alias("dr"), F.percent_rank().over(v).alias("pr"), F.ntile(2).over(w).alias("half"))
+    return df.select("region_id", F.row_number().over(w).cast("long").alias("rn"), F.rank().over(v).cast("long").alias("rk"), F.dense_rank().over(v).cast("long").alias("dr"), F.percent_rank().over(v).alias("pr"), F.ntile(2).over(w).cast("long").alias("half"))
 
 
 _PREV = f"WITH {LAB}, t AS (SELECT doc_id, {WORDS} AS w FROM lab), x AS (SELECT doc_id, i, w[i] AS word FROM t, unnest(range(1, len(w) + 1)) AS r(i)), y AS (SELECT *, lag(word) OVER (PARTITION BY doc_id ORDER BY i) AS before FROM x)"
