@@ -16,6 +16,7 @@ SPACE_RUN = r"[\x20\x09-\x0D]+"
 WORD = r"[^\x20\x09-\x0D]+"
 
 _shipped: set[str] = set()
+_own: dict[str, str] = {}
 
 
 def whole_text(name: str = "text") -> Column:
@@ -27,8 +28,10 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset (tests)."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
-        at = tempfile.mkdtemp(prefix="moodmap-shared-")
-        spark.conf.set("spark.checkpoint.dir", at)
+        app = spark.sparkContext.applicationId
+        if app not in _own:
+            _own[app] = tempfile.mkdtemp(prefix="moodmap-shared-")
+        at = _own[app]
     return at.rstrip("/")
 
 
