@@ -8,13 +8,17 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+_own: dict[str, str] = {}
+
 
 def folder(spark: SparkSession, label: str) -> str:
     """A new place in spark.checkpoint.dir, or in a temporary folder where that is unset (tests)."""
     top = spark.conf.get("spark.checkpoint.dir", None)
     if not top:
-        top = tempfile.mkdtemp(prefix="moodmap-shared-")
-        spark.conf.set("spark.checkpoint.dir", top)
+        app = spark.sparkContext.applicationId
+        if app not in _own:
+            _own[app] = tempfile.mkdtemp(prefix="moodmap-shared-")
+        top = _own[app]
     at = f"{top.rstrip('/')}/moodmap-{label}-{uuid.uuid4().hex}"
     path = spark._jvm.org.apache.hadoop.fs.Path(at)
     path.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(path)
