@@ -6,13 +6,17 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def inside(lon: str = "lon", lat: str = "lat", ring: str = "ring") -> Column:
-    """Ray crossing with half-open edges: each point of a tiling is in at most one region."""
+def _inside_sql(lon: str, lat: str, ring: str) -> str:
     crossings = (
         f"size(filter(sequence(0, size({ring}) - 1), i -> ({ring}[i].y > {lat}) <> ({ring}[(i + 1) % size({ring})].y > {lat})"
         f" AND {lon} < ({ring}[(i + 1) % size({ring})].x - {ring}[i].x) * try_divide({lat} - {ring}[i].y, {ring}[(i + 1) % size({ring})].y - {ring}[i].y) + {ring}[i].x))"
     )
-    return F.expr(f"{crossings} % 2 = 1")
+    return f"{crossings} % 2 = 1"
+
+
+def inside(lon: str = "lon", lat: str = "lat", ring: str = "ring") -> Column:
+    """Ray crossing with half-open edges: each point of a tiling is in at most one region."""
+    return F.expr(_inside_sql(lon, lat, ring))
 
 
 def inside_rings(lon: str = "lon", lat: str = "lat", rings: str = "rings") -> Column:
@@ -37,10 +41,14 @@ def cells(regions: DataFrame, size: float) -> DataFrame:
     return regions.select("region_id", "ring", F.explode(span("x0", "x1")).alias("cx"), span("y0", "y1").alias("ys")).select("region_id", "ring", "cx", F.explode("ys").alias("cy"))
 
 
-def assign_region_cells(points: DataFrame, regions: DataFrame, size: float = 0.25, key: str = "msg_id") -> DataFrame:
-    """The same by an equality join on grid cells, for many regions: no nested loop; the side to broadcast is Spark's choice by size."""
-    found = points.select(key, "lon", "lat", F.floor(F.col("lon") / size).alias("cx"), F.floor(F.col("lat") / size).alias("cy")).join(cells(regions, size), ["cx", "cy"]).where(inside())
-    return points.join(found.select(key, "region_id"), key, "left").withColumn("region_id", F.coalesce("region_id", F.lit(-1)))
+def assign_region_cells(points: DataFrame, regions: DataFrame, size: float = 0.25) -> DataFrame:
+    """The same by one equality join on grid cells, for many regions: a cell holds the regions that touch it (few, whatever the
+    number of points), and the exact test picks among them; no nested loop, no join back, and points are read once. Which side is
+    broadcast is Spark's choice by size."""
+    touching = cells(regions, size).groupBy("cx", "cy").agg(F.collect_list(F.struct("region_id", "ring")).alias("near"))
+    placed = points.withColumns({"cx": F.floor(F.col("lon") / size), "cy": F.floor(F.col("lat") / size)}).join(touching, ["cx", "cy"], "left")
+    found = F.expr(f"get(filter(near, r -> {_inside_sql('lon', 'lat', 'r.ring')}), 0).region_id")
+    return placed.withColumn("region_id", F.coalesce(found, F.lit(-1))).drop("cx", "cy", "near")
 
 
 def region_score(df: DataFrame, weight: str = "message", scale: float = 100.0, by: tuple[str, ...] = ("region_id",)) -> DataFrame:

@@ -137,7 +137,7 @@ def test_plans(spark, sf):
 
     points = src.located(spark, sf)
     cells = plan(geo.assign_region_cells(points, src.grid_regions(spark, 20)))
-    assert "Cartesian" not in cells and cells.count("BroadcastNestedLoopJoin") == plan(points).count("BroadcastNestedLoopJoin") * 2  # only the one row with the number of documents
+    assert "Cartesian" not in cells and cells.count("BroadcastNestedLoopJoin") == plan(points).count("BroadcastNestedLoopJoin")  # only the one row with the number of documents
     top = plan(ind.top(ind.scored(ind.frequencies(ind.corpora_from_labels(src.labelled(spark, sf)))), 1, 50))
     assert "TakeOrderedAndProject" in top and "Window" not in top
     scan = plan(src.table(spark, sf, "events").where("ts >= timestamp_ntz'2024-01-10'").select("event_id"))
