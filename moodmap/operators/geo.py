@@ -28,9 +28,12 @@ def inside_rings(lon: str = "lon", lat: str = "lat", rings: str = "rings") -> Co
     return F.expr(f"aggregate({rings}, 0, (s, g) -> s + {one}) % 2 = 1")
 
 
-def assign_region(points: DataFrame, regions: DataFrame, key: str = "msg_id", max_regions: int = 10_000) -> DataFrame:
-    """points with region_id (-1: in none). Boxes first, then the exact test; for few regions (a declared bound, broadcast)."""
-    shapes = F.broadcast(regions.limit(max_regions).select("region_id", "ring", "x0", "x1", "y0", "y1"))
+def assign_region(points: DataFrame, regions: DataFrame, max_regions: int = 10_000) -> DataFrame:
+    """points with region_id (-1: in none). Boxes first, then the exact test; for few regions, whose number is checked before they are
+    broadcast. More of them need ``assign_region_cells``."""
+    if regions.limit(max_regions + 1).count() > max_regions:
+        raise ValueError(f"more than {max_regions} regions: use assign_region_cells")
+    shapes = F.broadcast(regions.select("region_id", "ring", "x0", "x1", "y0", "y1"))
     box = F.col("lon").between(F.col("x0"), F.col("x1")) & F.col("lat").between(F.col("y0"), F.col("y1"))
     return points.join(shapes, box & inside(), "left").withColumn("region_id", F.coalesce("region_id", F.lit(-1))).drop("ring", "x0", "x1", "y0", "y1")
 

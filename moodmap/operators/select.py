@@ -76,7 +76,10 @@ def incremental_select(candidates: DataFrame, evaluation: DataFrame, start: Data
     for r in postings:
         where[r["word"]][r[key]].append((r["pos"], r["sign"]))  # the sign of a positive entry; a negative one's is the opposite
     if start is not None:
-        for r in hits(evaluation, start, rules, key).limit(max_postings).collect():
+        first = hits(evaluation, start, rules, key).limit(max_postings + 1).collect()
+        if len(first) > max_postings:
+            raise ValueError(f"more than {max_postings} postings")
+        for r in first:
             m = state[r[key]]
             m.n_pos, m.n_neg, m.last_at, m.last = m.after([(r["pos"], r["sign"])])
     for m in state.values():

@@ -82,7 +82,9 @@ def user_mean(spark: SparkSession, sf: str, verdicts: DataFrame) -> DataFrame:
 
 def pip_pandas(points: DataFrame, regions: DataFrame) -> DataFrame:
     """The polygon test by a vectorised UDF, as a cross-check of the built-in one. Regions are few."""
-    shapes = [(r["region_id"], [(p["x"], p["y"]) for p in r["ring"]]) for r in regions.select("region_id", "ring").limit(10_000).collect()]
+    shapes = [(r["region_id"], [(p["x"], p["y"]) for p in r["ring"]]) for r in regions.select("region_id", "ring").limit(10_001).collect()]
+    if len(shapes) > 10_000:
+        raise ValueError("more than 10000 regions")
 
     @F.pandas_udf("int")
     def region(lon, lat):
