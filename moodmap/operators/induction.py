@@ -80,11 +80,15 @@ def ranked(scores: DataFrame, polarity: int) -> DataFrame:
     return kept.withColumn("rank", F.row_number().over(Window.partitionBy("polarity").orderBy(F.desc("score"), "word")).cast("long"))
 
 
+def listed(scores: DataFrame, polarity: int) -> DataFrame:
+    """word, polarity, score of all words with a defined score, in no order."""
+    score = "score_pos" if polarity > 0 else "score_neg"
+    return scores.where(F.col(score).isNotNull() & ~F.isnan(score)).select("word", F.lit(polarity).alias("polarity"), F.col(score).alias("score"))
+
+
 def top(scores: DataFrame, polarity: int, n: int) -> DataFrame:
     """word, polarity, score of the n best: heaps in the tasks, no full sort."""
-    score = "score_pos" if polarity > 0 else "score_neg"
-    kept = scores.where(F.col(score).isNotNull() & ~F.isnan(score)).select("word", F.lit(polarity).alias("polarity"), F.col(score).alias("score"))
-    return kept.orderBy(F.desc("score"), "word").limit(n)
+    return listed(scores, polarity).orderBy(F.desc("score"), "word").limit(n)
 
 
 def resolved(entries: DataFrame) -> DataFrame:

@@ -256,17 +256,14 @@ query("rehydrate", "SELECT CASE WHEN d.doc_id IS NULL THEN 'missing' ELSE 'found
 )
 
 # ---- incremental selection and the table of lexicons ------------------------------------------------------------------
-CANDIDATES = 400
-
-
 def _split(docs: DataFrame, part: str) -> DataFrame:
     return docs.withColumn("part", ev.text_split()).where(F.col("part") == part)
 
 
-def _candidates(spark, sf, limit: int = CANDIDATES) -> DataFrame:
-    """From message counts of the development half only."""
+def _candidates(spark, sf) -> DataFrame:
+    """Both whole rankings, from message counts of the development half only."""
     sc = ind.scored(ind.frequencies(_split(corpora(spark, sf), "dev"), "message"))
-    return sel.merged(ind.top(sc, 1, limit), ind.top(sc, -1, limit), limit)
+    return sel.merged(ind.listed(sc, 1), ind.listed(sc, -1))
 
 
 def _trace(spark, out: sel.Selection) -> DataFrame:
@@ -294,8 +291,8 @@ def _chosen(spark, out: sel.Selection, start: DataFrame | None = None) -> DataFr
 def incremental_heldout(spark, sf):
     """Selected on the development half, scored on both halves: the gap is the price of tuning."""
     docs = src.labelled(spark, sf)
-    lex = _chosen(spark, sel.incremental_select(_candidates(spark, sf), _split(docs, "dev"), rules=RULES))
-    dev, test = (ev.accuracy(cl.classify(_split(docs, p), lex, RULES, "doc_id", CANDIDATES, KEEP)) for p in ("dev", "test"))
+    out = sel.incremental_select(_candidates(spark, sf), _split(docs, "dev"), rules=RULES)
+    dev, test = (ev.accuracy(cl.classify(_split(docs, p), _chosen(spark, out), RULES, "doc_id", len(out.entries), KEEP)) for p in ("dev", "test"))
     return ev.selection_gap(dev, test)
 
 
@@ -344,9 +341,10 @@ def w_table1(spark, sf):
     cands = _candidates(spark, sf)
     rows = [("emoticons", ind.marker_lexicon(spark), marked, 1)]
     rows += [(f"n-best, threshold {k}", ind.n_best(sc, 100, k).select("word", "polarity"), plain, 1) for k in (0, 5, 10)]
-    rows.append(("incremental", _chosen(spark, sel.incremental_select(cands, _split(plain, "dev"), rules=RULES)), plain, CANDIDATES))
     start = ind.marker_lexicon(spark)
-    rows.append(("incremental with emoticons", _chosen(spark, sel.incremental_select(cands, _split(marked, "dev"), start, RULES), start), marked, CANDIDATES))
+    for name, docs, first in (("incremental", plain, None), ("incremental with emoticons", marked, start)):
+        out = sel.incremental_select(cands, _split(docs, "dev"), first, RULES)
+        rows.append((name, _chosen(spark, out, first), docs, out.tried))
     rows.append(("manual", manual(spark), plain, 1))
     out = None
     for name, lex, docs, configs in rows:

@@ -15,7 +15,7 @@ from ..operators import select as sel
 from ..sources import sinks
 from ..sources import tables as src
 from . import regional_queries as rq
-from .lexicon_queries import CANDIDATES, LAB, MANUAL, NEGATIVE, POSITIVE, RULES, WORDS, Query, _candidates, _hits, _list, _nbest, _pred, _scores, freq, manual
+from .lexicon_queries import LAB, MANUAL, NEGATIVE, POSITIVE, RULES, WORDS, Query, _candidates, _hits, _list, _nbest, _pred, _scores, freq, manual
 
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}

@@ -155,3 +155,34 @@ def test_empty_tables(spark, lexicon):
     none = spark.createDataFrame([], "msg_id long, text string, gold int")
     assert cl.classify(none, lexicon).count() == 0 and ev.accuracy(cl.classify(none, lexicon, keep=("gold",))).first().accuracy is None
     assert ind.n_best(ind.scored(ind.frequencies(ind.corpora_from_labels(none))), 5).count() == 0
+
+
+def test_selection_tries_the_whole_ranking(spark, sf):
+    """Words below the first 400 of both lists are tried, and the lexicon is that of one pass in plain Python over all of them."""
+    from moodmap.plans import lexicon_queries as lq
+
+    docs = src.labelled(spark, sf)
+    cands = lq._candidates(spark, sf)
+    out = sel.incremental_select(cands, docs, rules=lq.RULES)
+    order = sorted(cands.collect(), key=lambda r: (-r.score, r.word, r.polarity))
+    texts = [(r.t, r.gold) for r in docs.select(tokens("text").alias("t"), "gold").collect()]
+    where, hits = {}, [[] for _ in texts]
+    for m, (t, _) in enumerate(texts):
+        for i, w in enumerate(t):
+            where.setdefault(w, {}).setdefault(m, []).append((i, -1 if i and t[i - 1] in NEGATORS_ALL else 1))
+
+    def verdict(found):
+        s = [x for _, x in sorted(found)]
+        return 0 if not s else (s.count(1) > s.count(-1)) - (s.count(1) < s.count(-1)) or s[-1]
+
+    lex = {}
+    for r in order:
+        if r.word in lex:
+            continue
+        new = {m: hits[m] + [(i, x * r.polarity) for i, x in found] for m, found in where.get(r.word, {}).items()}
+        if sum((verdict(f) == texts[m][1]) - (verdict(hits[m]) == texts[m][1]) for m, f in new.items()) > 0:
+            lex[r.word] = r.polarity
+            for m, f in new.items():
+                hits[m] = f
+    assert out.entries == list(lex.items()) and out.tried == len(order)
+    assert max(n for n, *_ in out.trace) >= 400
