@@ -3,7 +3,8 @@ r"""Secret scans: base patterns, and a randomness test battery with length-aware
 Base spans: three patterns, leftmost and non-overlapping for each kind; positions
 come from the lengths of matches and of the text between them.
 
-The battery looks at every run of 20 or more characters of [A-Za-z0-9+/_=-]. The
+The battery looks at every run of 20 or more characters of [A-Za-z0-9+/_-] with its
+padding; name=value makes two runs. The
 narrowest encoding that holds it (hexadecimal in either case, base32, base36,
 base64 with its URL form) gives each character a value. Against uniform random
 values it makes three tests: chi-squared uniformity (Wilson-Hilferty), runs above
@@ -34,7 +35,8 @@ BASE = (
     ("hex", r"[0-9a-f]{24,}", 0, 24),
 )
 KINDS = ("assign", "access", "hex", "random")
-RUN = r"[A-Za-z0-9+/_=-]{20,}"
+#: 20 or more characters with their padding; an equals sign with a value behind it parts two runs.
+RUN = "(?:" + "|".join(rf"[A-Za-z0-9+/_-]{n}(?:={pad}(?![A-Za-z0-9+/_=-])){more}" for n, pad, more in (("{20,}+", "+", "?"), ("{19}", "+", ""), ("{18}", "{2,}", ""))) + ")"
 SPAN = "array<struct<kind:string,start:int,end:int>>"
 TOKENS = "array<struct<body:string,start:int,end:int>>"
 #: Encodings from narrow to wide: name, pattern, alphabet.

@@ -57,3 +57,20 @@ def test_redaction_and_empty_table(spark):
     assert [r.text for r in secret_scan.redacted(docs).orderBy("doc_id").collect()] == ["a [secret] b", None, "clean", "x [secret]"]
     assert secret_scan.redacted(docs).columns == docs.columns
     assert secret_scan.secret_report(docs.limit(0)).count() == 0
+
+
+def test_runs_are_parted_at_equals_signs(spark):
+    rng = random.Random(6)
+    value = lambda n: "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789") for _ in range(n))
+    heads = ["STRIPE_KEY=", "x?sig=", "auth=", "=", "A_VERY_LONG_NAME_OF_A_VARIABLE=", "a=b=", "é😀 k=="]
+    texts = [f"{heads[i % len(heads)]}{value(40)}{('', '=', '==', ' =', '=&b=c')[i % 5]} it" for i in range(210)]
+    got = {r.doc_id: r.spans for r in secret_scan.secret_report(frame(spark, texts)).collect()}
+    hits = 0
+    for i, t in enumerate(texts):
+        at = len(heads[i % len(heads)])
+        assert got[i] in ("", f"random:{at}:{at + 40 + (0, 1, 2, 0, 1)[i % 5]}"), (t, got[i])
+        hits += got[i] != ""
+    assert hits >= 200
+    short = ["k=" + value(19), "k=" + value(18) + "=", "k=" + value(17) + "==", "k=" + value(18) + "==", "k=" + value(19) + "=", "k=" + value(20)]
+    found = secret_scan.scanned(frame(spark, short), ("doc_id",)).orderBy("doc_id").collect()
+    assert [[(x.start, x.end) for x in r.tested] for r in found] == [[], [], [], [(2, 22)], [(2, 22)], [(2, 22)]]
