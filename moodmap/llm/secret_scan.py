@@ -10,9 +10,12 @@ base64 with its URL form) gives each character a value. Against uniform random
 values it makes three tests: chi-squared uniformity (Wilson-Hilferty), runs above
 and below the middle (Wald-Wolfowitz), and serial correlation at lag one. A run
 that is consistent with random values in all three is a candidate. Evidence
-against ordinary text is the likelihood ratio of uniform values over text's shares
-of character classes, an e-value whose inverse is a p-value; it grows with length,
-so short runs cannot pass by chance. The Benjamini-Hochberg step is done for each
+against text is the likelihood ratio of uniform values over text's shares of
+characters, which are those of all text and not only of the encoding's alphabet: that
+text stays within a narrow one counts as evidence. It is the least of the ratios over
+ordinary text, text of capitals and numbers, divided by the number of encodings, so an
+e-value whose inverse is a p-value; it grows with length, so short runs cannot pass by
+chance. The Benjamini-Hochberg step is done for each
 band of lengths, over all tested runs of the corpus, on a histogram of tenths of
 log10 (a table of fixed size); so the false-discovery share is limited in each
 band, not only over all lengths. Added spans ('random') never overlap base ones.
@@ -23,6 +26,8 @@ give no rows.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -47,13 +52,31 @@ ENCODINGS = (
     ("base36", "^[0-9a-z]+$", "0123456789abcdefghijklmnopqrstuvwxyz"),
     ("base64", "^[A-Za-z0-9+/]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"),
 )
-#: Shares of character classes in ordinary text.
-TEXT_SHARE = {"lower": (0.88, 26), "upper": (0.05, 26), "digit": (0.05, 10), "sign": (0.02, 2)}
+#: Shares of character classes in ordinary text, in text of capitals, and in numbers with a few other characters.
+TEXT_SHARES = (
+    {"lower": 0.88, "upper": 0.05, "digit": 0.05, "sign": 0.02},
+    {"lower": 0.05, "upper": 0.88, "digit": 0.05, "sign": 0.02},
+    {"lower": 0.025, "upper": 0.025, "digit": 0.93, "sign": 0.02},
+)
+#: Letters' weights in running text, rounded from English, German, French and Spanish; digits and signs count alike.
+LETTERS = dict(zip("abcdefghijklmnopqrstuvwxyz", (87, 14, 34, 48, 144, 14, 17, 30, 68, 4, 6, 45, 28, 76, 60, 20, 6, 66, 74, 68, 43, 11, 11, 2, 8, 5), strict=True))
 BANDS = (20, 32, 64)
 LIMIT_Z = 3.5
 FDR = 0.001
 
 
+def text_share(c: str, shares: dict[str, float]) -> float:
+    """The share of a character in text."""
+    kind = "lower" if c.islower() else "upper" if c.isupper() else "digit" if c.isdigit() else "sign"
+    return shares[kind] * (LETTERS[c.lower()] / sum(LETTERS.values()) if c.isalpha() else 1 / {"digit": 10, "sign": 2}[kind])
+
+
+def weights(shares: dict[str, float]) -> str:
+    """SQL: for each encoding and value, log10 of the uniform share over the text's."""
+    tables = (", ".join(f"{math.log10(1 / len(a) / text_share(c, shares)):.6f}D" for c in a) for _, _, a in ENCODINGS)
+    return "array(" + ", ".join(f"array({t})" for t in tables) + ")"
+
+
 def _matches(text: Column, pattern: str, group: int, build):
     """The matches with the text before each, and the step that turns them into build(match, group, start), in order."""
     parts = F.arrays_zip(
@@ -120,12 +143,13 @@ def _summed(df: DataFrame) -> DataFrame:
             " aggregate(array_distinct(x.v), 0D, (s, y) -> s + pow(size(filter(x.v, z -> z = y)), 2)) AS squares,"
             " cast(size(filter(x.v, z -> 2 * z >= x.size)) AS double) AS high,"
             " cast(size(filter(sequence(1, size(x.v) - 1), i -> (2 * x.v[i] >= x.size) <> (2 * x.v[i - 1] >= x.size))) + 1 AS double) AS changes,"
-            " aggregate(x.v, 0D, (s, y) -> s + y) / size(x.v) AS mean, x.v))"
+            " aggregate(x.v, 0D, (s, y) -> s + y) / size(x.v) AS mean, x.v,"
+            f" least({', '.join(f'aggregate(x.v, 0D, (s, y) -> s + {weights(shares)}[x.code][y])' for shares in TEXT_SHARES)}) AS ratio))"
         ),
     ).withColumn(
         "runs",
         F.expr(
-            "transform(runs, x -> struct(x.start, x.end, x.body, x.code, x.a, x.n, x.squares, x.high, x.changes,"
+            "transform(runs, x -> struct(x.start, x.end, x.body, x.code, x.a, x.n, x.squares, x.high, x.changes, x.ratio,"
             " aggregate(x.v, 0D, (s, y) -> s + pow(y - x.mean, 2)) AS spread,"
             " aggregate(sequence(1, size(x.v) - 1), 0D, (s, i) -> s + (x.v[i] - x.mean) * (x.v[i - 1] - x.mean)) AS lagged))"
         ),
@@ -137,20 +161,14 @@ def _judged(df: DataFrame) -> DataFrame:
     pairs = "(2 * x.high * (x.n - x.high))"
     runs = f"(x.changes - 1 - {pairs} / x.n) / sqrt(greatest({pairs} * ({pairs} - x.n) / (x.n * x.n * (x.n - 1)), 1e-9D))"
     serial = "(x.lagged / greatest(x.spread, 1e-9D) + 1 / x.n) * sqrt(x.n)"
-    evidence = []
-    for _, pattern, alphabet in ENCODINGS:
-        classes = {"lower": "a-z", "upper": "A-Z", "digit": "0-9", "sign": "+/"}
-        inside = {c: sum(x.islower() if c == "lower" else x.isupper() if c == "upper" else x.isdigit() if c == "digit" else not x.isalnum() for x in alphabet) for c in classes}
-        mass = sum(n * TEXT_SHARE[c][0] / TEXT_SHARE[c][1] for c, n in inside.items())
-        evidence.append(" + ".join(f"length(regexp_replace(x.body, '[^{signs}]', '')) * log10({mass!r}D / ({len(alphabet)}D * {TEXT_SHARE[c][0] / TEXT_SHARE[c][1]!r}D))" for c, signs in classes.items() if inside[c]))
-    ratio = "CASE x.code " + " ".join(f"WHEN {i} THEN {e}" for i, e in enumerate(evidence)) + " END"
+    evidence = f"x.ratio - {math.log10(len(ENCODINGS))!r}D"  # the encoding was picked among so many
     return df.withColumn(
         "runs",
         F.expr(
             f"transform(runs, x -> struct(x.start AS start, x.end AS end, x.code AS code,"
             f" ({chi} <= {LIMIT_Z} AND abs({runs}) <= {LIMIT_Z} AND abs({serial}) <= {LIMIT_Z}) AS random,"
             f" CASE {' '.join(f'WHEN x.end - x.start >= {b} THEN {i}' for i, b in reversed(list(enumerate(BANDS))))} ELSE 0 END AS band,"
-            f" cast(greatest(least(floor(10 * ({ratio})), 400), 0) AS int) AS tenths))"
+            f" cast(greatest(least(floor(10 * ({evidence})), 400), 0) AS int) AS tenths))"
         ),
     )
 

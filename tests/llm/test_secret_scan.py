@@ -74,3 +74,20 @@ def test_runs_are_parted_at_equals_signs(spark):
     short = ["k=" + value(19), "k=" + value(18) + "=", "k=" + value(17) + "==", "k=" + value(18) + "==", "k=" + value(19) + "=", "k=" + value(20)]
     found = secret_scan.scanned(frame(spark, short), ("doc_id",)).orderBy("doc_id").collect()
     assert [[(x.start, x.end) for x in r.tested] for r in found] == [[], [], [], [(2, 22)], [(2, 22)], [(2, 22)]]
+
+
+def test_recall_for_each_encoding_and_length(spark):
+    """Planted runs of each encoding, among names in capitals and long numbers, which stay."""
+    rng = random.Random(7)
+    plain = ["INTERNATIONALISIERUNG2OF3", "E20240115123045000123", "AD1200012030200359100100", "img20240115123045000123x", "the2ndinternationalconference", "CHAPTERTWO2INTRODUCTION", "verheitenkeitungeinschachpfung2"]
+    rows = [("text", f"so {x} it") for x in plain * 20]
+    for name, _, alphabet in secret_scan.ENCODINGS:
+        rows += [(f"{name}:{n}", "so " + "".join(rng.choice(alphabet) for _ in range(n)) + " it") for n in (20, 32, 40, 64) for _ in range(60)]
+    got = {r.doc_id: r.spans for r in secret_scan.secret_report(frame(spark, [t for _, t in rows])).collect()}
+    share = {}
+    for i, (kind, _) in enumerate(rows):
+        share.setdefault(kind, []).append(got[i] != "")
+    share = {k: sum(v) / len(v) for k, v in share.items()}
+    assert share.pop("text") == 0
+    least = {"20": 0.3, "32": 0.75, "40": 0.85, "64": 0.95}
+    assert all(s >= least[k.split(":")[1]] for k, s in share.items()), share
