@@ -3,7 +3,9 @@ r"""PII: format-preserving Feistel pseudonyms (native).
 Numbers, dates and addresses are found by one pattern, validated (Luhn, mod 97,
 calendar, octets, number plan), and permuted within their format by keyed Feistel
 rounds, so a value gives the same pseudonym in every document, two values never
-share one, and the pseudonym is again valid. What fails validation stays as it is.
+share one, and the pseudonym is again valid. Where the longest match fails, its
+shorter ends at borders of groups are tried, and the scan goes on behind the valid
+part, or else behind the first group. What fails in every way stays as it is.
 
 - cards: all digits but the last; the Luhn digit is made anew
 - phones: the digits after the country code; signs stay
@@ -30,18 +32,31 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 ROUNDS = 8
+#: Lengths of IBANs by country.
+IBAN = {
+    15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH CR HR LI LV",
+    22: "BG BH DE GB GE IE ME RS VA", 23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR",
+    27: "BI DJ FR GR IT MC SM", 28: "AL AZ BY CY DO GT HU LB NI PL SV", 29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+}
+_FOUR = r"(?:\x20?[A-Z0-9]{4})"
+_LISTED = "|".join(rf"(?:{c.replace(' ', '|')})\d{{2}}{_FOUR}{{{(n - 4) // 4}}}" + (rf"\x20?[A-Z0-9]{{{n % 4}}}" if n % 4 else "") for n, c in IBAN.items())
+_OTHER = rf"(?!{'|'.join(IBAN.values()).replace(' ', '|')})[A-Z]{{2}}\d{{2}}{_FOUR}{{2,7}}(?:\x20?[A-Z0-9]{{1,3}})?"
 #: Kinds with the pattern of each.
 KINDS = {
     "email": r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+",
-    "iban": r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
+    "iban": rf"(?<![A-Za-z0-9])(?:{_LISTED}|{_OTHER})(?![A-Za-z0-9])",
     "iso": r"(?<![\d-])\d{4}-\d{2}-\d{2}(?![\d-])",
     "day": r"(?<![\d./])\d{2}([./])\d{2}\1\d{4}(?!\d)",
     "ssn": r"(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-])",
-    "phone": r"(?<![\w+])\+\d{1,3}[\x20.-]?\(?\d{2,4}\)?(?:[\x20.-]?\d{2,4}){1,4}(?!\d)|(?<![\w(])\(\d{3}\)\x20\d{3}-\d{4}(?!\d)",
+    "phone": r"(?<![\w+])\+\d{1,3}[\x20.-]?\(?\d{1,4}\)?(?:[\x20.-]?\d{1,4}){1,7}(?!\d)|(?<![\w(])\(\d{3}\)\x20\d{3}-\d{4}(?!\d)",
     "ip": r"(?<![\d.])\d{1,3}(?:\.\d{1,3}){3}(?!\.?\d)",
     "card": r"(?<!\d)\d(?:[\x20-]?\d){12,18}(?!\d)",
 }
 ANY = "|".join(f"(?:{p})" for p in KINDS.values()).replace(r"([./])\d{2}\1", r"(?:\.\d{2}\.|/\d{2}/)")
+#: A first match (with the sign before it as group 1) and all that a value begun in it could reach: values hold single blanks only.
+AREA = rf"(?s)(?:(?<=(.))|^)(?:{ANY})\S*+(?:\x20[0-9A-Z(]\S*+)*+"
+#: The next match behind the sign that the scan has come to.
+NEXT = rf"(?s)(?<=.)(?:{ANY})"
 DIGITS, LOWER, UPPER = "0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
 
@@ -127,17 +142,33 @@ def pseudonyms(m: str, key: str) -> dict[str, str]:
     }
 
 
+def scanned(area: str, before: str, key: str) -> str:
+    """SQL: struct(rest, out, kinds) of an area: its text with pseudonyms, and the kinds of the values found, each behind a comma."""
+    q = lambda x: "r'" + x.replace("'", "\\x27") + "'"
+    kind = "CASE " + " ".join(f"WHEN m RLIKE {q(f'^(?:{p})$')} THEN '{k}'" for k, p in KINDS.items()) + " END"
+    cases = " ".join(f"WHEN '{k}' THEN {sql}" for k, sql in pseudonyms("e", key).items())
+    digits = "length(regexp_replace(substr(m, 1, i), '[^0-9]', ''))"
+    border = "substr(m, i, 1) RLIKE '[0-9]' AND NOT substr(m, i + 1, 1) RLIKE '[0-9]'"
+    ends = f"CASE WHEN kind IN ('card', 'phone') THEN transform(filter(sequence(length(m), 1, -1), i -> {border} AND {digits} >= CASE kind WHEN 'card' THEN 13 ELSE 8 END), i -> substr(m, 1, i)) ELSE array(m) END"
+    # the longest valid end; ends behind it are not computed
+    first = f"aggregate({ends}, named_struct('m', '', 'new', ''), (b, e) -> CASE WHEN b.m <> '' THEN b ELSE {_let(f'CASE kind {cases} END', 'n', "named_struct('m', CASE WHEN n IS NULL THEN '' ELSE e END, 'new', coalesce(n, ''))")} END)"
+    group = "regexp_extract(m, '^[0-9A-Za-z]+|^[^0-9A-Za-z]', 0)"
+    went = "named_struct('rest', substr(s.rest, length(pre) + length(used)), 'out', concat(s.out, substr(pre, 2), CASE WHEN b.m = '' THEN used ELSE b.new END), 'kinds', concat(s.kinds, CASE WHEN b.m = '' THEN '' ELSE concat(',', kind) END))"
+    valued = _let(kind, "kind", _let(first, "b", _let(f"CASE WHEN b.m = '' THEN {group} ELSE b.m END", "used", _let(f"split(s.rest, {q(NEXT)}, 2)[0]", "pre", went))))
+    last = "named_struct('rest', '', 'out', concat(s.out, substr(s.rest, 2)), 'kinds', s.kinds)"
+    step = f"CASE WHEN s.rest = '' THEN s ELSE {_let(f'regexp_extract(s.rest, {q(NEXT)}, 0)', 'm', f"CASE WHEN m = '' THEN {last} ELSE {valued} END")} END"
+    steps = f"sequence(1, 2 * size(split({area}, '[^0-9A-Za-z]')) + 2)"  # each step but the last passes a group or a sign
+    return f"aggregate({steps}, named_struct('rest', concat(CASE WHEN {before} = '' THEN chr(10) ELSE {before} END, {area}), 'out', '', 'kinds', ''), (s, step) -> {step})"
+
+
 def pseudonymised(docs: DataFrame, key: str) -> DataFrame:
     """``docs`` with the text pseudonymised, and column ``pii``: how many values of each kind, as kind:number by kind."""
     secret = "'" + key.replace("\\", "\\\\").replace("'", "\\'") + "'"
-    found = F.when(F.col("text").rlike(ANY), F.regexp_extract_all("text", F.lit(ANY), F.lit(0)))
-    df = docs.withColumn("pii_hits", found)
-    df = df.withColumn("pii_gaps", F.when(F.col("pii_hits").isNotNull(), F.split("text", ANY)))
-    kinds = F.transform("pii_hits", lambda m: F.struct(m.alias("m"), F.coalesce(*(F.when(m.rlike(f"^(?:{p})$"), F.lit(k)) for k, p in KINDS.items())).alias("kind")))
-    df = df.withColumn("pii_hits", kinds)
-    cases = " ".join(f"WHEN '{k}' THEN {sql}" for k, sql in pseudonyms("x.m", secret).items())
-    df = df.withColumn("pii_new", F.expr(f"transform(pii_hits, x -> named_struct('kind', x.kind, 'm', x.m, 'new', CASE x.kind {cases} END))"))
-    whole = F.expr("array_join(transform(pii_gaps, (g, i) -> concat(g, coalesce(get(pii_new, i).new, get(pii_new, i).m, ''))), '')")
-    valid = "filter(pii_new, x -> x.new IS NOT NULL)"
-    counts = F.expr(f"array_join(filter(transform(array({', '.join(repr(k) for k in sorted(KINDS))}), k -> concat(k, ':', size(filter({valid}, x -> x.kind = k)))), c -> NOT endswith(c, ':0')), ',')")
+    hits = F.arrays_zip(F.regexp_extract_all("text", F.lit(AREA), F.lit(0)).alias("m"), F.regexp_extract_all("text", F.lit(AREA), F.lit(1)).alias("before"))
+    df = docs.withColumn("pii_hits", F.when(F.col("text").rlike(ANY), hits))
+    df = df.withColumn("pii_gaps", F.when(F.col("pii_hits").isNotNull(), F.split("text", AREA)))
+    df = df.withColumn("pii_new", F.expr(f"transform(pii_hits, x -> {scanned('x.m', 'x.before', secret)})"))
+    whole = F.expr("array_join(transform(pii_gaps, (g, i) -> concat(g, coalesce(get(pii_new, i).out, ''))), '')")
+    found = "filter(split(array_join(transform(pii_new, x -> x.kinds), ''), ','), k -> k <> '')"
+    counts = F.expr(f"array_join(filter(transform(array({', '.join(repr(k) for k in sorted(KINDS))}), k -> concat(k, ':', size(filter({found}, x -> x = k)))), c -> NOT endswith(c, ':0')), ',')")
     return df.select(*(F.when(F.col("pii_new").isNull(), F.col("text")).otherwise(whole).alias("text") if c == "text" else F.col(c) for c in docs.columns), F.coalesce(counts, F.lit("")).alias("pii"))

@@ -58,3 +58,21 @@ def test_different_values_never_meet(spark):
     for values in (cards, ips, days, phones):
         got = run(spark, [" ; ".join(values)])[0].text.split(" ; ")
         assert len(set(got)) == len(values) and sum(a == b for a, b in zip(got, values, strict=True)) <= 1
+
+
+def test_values_beside_other_digits_are_found(spark):
+    c = "4111 1111 1111 1111"
+    cases = {
+        f"{c} 123": ("card:1", [c]), "4111111111111111 12/27": ("card:1", ["4111111111111111"]), "4111111111111111 97.51.17.173": ("card:1,ip:1", ["4111111111111111", "97.51.17.173"]),
+        "ES9121000418450200051332 BIC": ("iban:1", ["ES9121000418450200051332"]), "AT611904300234573201 2024": ("iban:1", ["AT611904300234573201"]),
+        "+33 6 12 34 56 78": ("phone:1", ["12 34 56 78"]), "+49 (0)30 123456": ("phone:1", ["30 123456"]), f"{c} 12@mail.example.com": ("card:1,email:1", [c, "12@mail"]),
+        "3782 822463 10005 5500 0055 5555 5559 4111 1111 1111 1111": ("card:3", ["3782 822463 10005", "5500 0055 5555 5559", c]), f"1234 {c}": ("card:1", [c]),
+        f"{c} 2024-01-05": ("card:1,iso:1", [c, "2024-01-05"]), " ".join([f"{c} 123"] * 40): ("card:40", [c]),
+    }
+    texts = [f"é {t}, then" for t in cases] + list(cases)
+    got = run(spark, texts)
+    for i, t in enumerate(texts):
+        kinds, gone = list(cases.values())[i % len(cases)]
+        assert got[i].pii == kinds, (t, got[i])
+        assert not any(v in got[i].text for v in gone) and len(got[i].text) - len(t) in range(-12, 13), (t, got[i])
+    assert got[0].text.endswith(" 123, then") and got[3].text.endswith(" BIC, then")
