@@ -91,10 +91,10 @@ def top(scores: DataFrame, polarity: int, n: int) -> DataFrame:
     return listed(scores, polarity).orderBy(F.desc("score"), "word").limit(n)
 
 
-def resolved(entries: DataFrame) -> DataFrame:
-    """A word of both lists keeps the polarity with the larger score; equal scores drop it."""
-    best = entries.groupBy("word").agg(F.max("score").alias("score"), F.max_by("polarity", "score").alias("polarity"), F.count("*").alias("n"), F.min("score").alias("least"))
-    return best.where((F.col("n") == 1) | (F.col("least") < F.col("score"))).select("word", "polarity", "score")
+def resolved(entries: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+    """A word of both lists keeps the polarity with the larger score; equal scores drop it. ``by``: columns that tell lexicons apart."""
+    best = entries.groupBy(*by, "word").agg(F.max("score").alias("score"), F.max_by("polarity", "score").alias("polarity"), F.count("*").alias("n"), F.min("score").alias("least"))
+    return best.where((F.col("n") == 1) | (F.col("least") < F.col("score"))).select(*by, "word", "polarity", "score")
 
 
 def n_best(scores: DataFrame, n: int, min_freq: int = 0, support: str = "both") -> DataFrame:

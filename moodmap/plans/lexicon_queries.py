@@ -311,49 +311,75 @@ def incremental_first_gain(spark, sf):
     return sel.first_round_gain(manual(spark), src.labelled(spark, sf), RULES)
 
 
-@query("sweep_nbest")
-def sweep_nbest(spark, sf, sizes=(10, 100, 1000), thresholds=(0, 5, 10)):
-    """Accuracy on both halves for each size and threshold of lexicons from the development half; frequencies are counted once and
-    tokens are read once, for all configurations. The majority share stands beside each."""
+def _size_grid(most: int) -> list[int]:
+    """1, 3, 10 and so on, and the whole ranking of ``most`` words."""
+    sizes = (n * 10**i for i in range(len(str(most))) for n in (1, 3))
+    return [*(n for n in sizes if n < most), max(most, 1)]
+
+
+def _swept(spark, sf, sizes=None, thresholds=(0, 5, 10)) -> DataFrame:
+    """size_each, min_freq, part, with the measures of each lexicon, its entries and the number of sizes tried at its threshold."""
     docs = src.labelled(spark, sf)
     sc = ind.scored(ind.frequencies(_split(corpora(spark, sf), "dev"), "message")).cache()
-    lex = None
-    for n in sizes:
-        for k in thresholds:
-            one = ind.n_best(sc, n, k).select("word", "polarity").withColumns({"size_each": F.lit(n), "min_freq": F.lit(k)})
-            lex = one if lex is None else lex.unionByName(one)
-    words = lex.select("word").distinct().withColumn("polarity", F.lit(1))
-    found = cl.hits(docs, words, RULES, "doc_id").join(F.broadcast(lex.withColumnRenamed("polarity", "p")), "word").withColumn("sign", F.col("sign") * F.col("p"))
+    counts = sc.agg(*(F.count_if(F.least("f_pos", "f_neg") >= k) for k in thresholds)).first()
+    pairs = [(n, k) for k, most in zip(thresholds, counts, strict=True) for n in (sizes or _size_grid(most))]
+    grid = spark.createDataFrame([(n, k, sum(k == j for _, j in pairs)) for n, k in pairs], "size_each int, min_freq int, n_configs int")
+    lists = None
+    for k in thresholds:
+        for p in (1, -1):
+            one = ind.ranked(ind.supported(sc, k) if k else sc, p).withColumn("min_freq", F.lit(k))
+            lists = one if lists is None else lists.unionByName(one)
+    inside = lists.join(F.broadcast(grid), (lists["min_freq"] == grid["min_freq"]) & (lists["rank"] <= grid["size_each"])).select(grid["size_each"], grid["min_freq"], "word", "polarity", "score")
+    lex = ind.resolved(inside, ("size_each", "min_freq"))
+    entries = lex.groupBy("size_each", "min_freq").agg(F.count("*").alias("entries"))
+    words = lex.groupBy("word").agg(F.lit(1).alias("polarity"), F.collect_list(F.struct("size_each", "min_freq", F.col("polarity").alias("p"))).alias("x"))
+    rows = cl.hits(docs, words, RULES, "doc_id", 10**9)  # the whole vocabulary isn't broadcast
+    found = rows.join(words.select("word", "x"), "word").select("doc_id", "pos", "sign", F.explode("x").alias("x")).select("doc_id", "pos", "x.*", (F.col("sign") * F.col("x.p")).alias("sign"))
     state = found.groupBy("size_each", "min_freq", "doc_id").agg(F.count_if(F.col("sign") > 0).alias("n_pos"), F.count_if(F.col("sign") < 0).alias("n_neg"), F.max_by("sign", "pos").alias("last_sign"))
-    grid = spark.createDataFrame([(n, k) for n in sizes for k in thresholds], "size_each int, min_freq int")
     base = docs.select("doc_id", "gold", ev.text_split().alias("part")).crossJoin(F.broadcast(grid))
     z = lambda c: F.coalesce(c, F.lit(0))
     all_ = base.join(state, ["size_each", "min_freq", "doc_id"], "left").withColumn("verdict", cl.decided(z("n_pos"), z("n_neg"), z("last_sign"), RULES))
-    out = all_.groupBy("size_each", "min_freq", "part").agg(F.count("*").alias("n"), F.count_if(F.col("verdict") == F.col("gold")).alias("correct"), F.count_if(F.col("gold") == 0).alias("neutral"))
+    share = lambda g: F.count_if(F.col("gold") == g).cast("double") / F.count("*")
+    out = all_.groupBy("size_each", "min_freq", "n_configs", "part").agg(F.count("*").alias("n"), F.count_if(F.col("verdict") == F.col("gold")).alias("correct"), F.count_if(F.col("gold") == 0).alias("neutral"), F.greatest(*(share(g) for g in (-1, 0, 1))).alias("majority"))
+    out = out.join(F.broadcast(entries), ["size_each", "min_freq"], "left").withColumn("entries", z("entries"))
     return out.withColumns({"accuracy": F.col("correct").cast("double") / F.col("n"), "neutral_share": F.col("neutral").cast("double") / F.col("n")})
 
 
+@query("sweep_nbest")
+def sweep_nbest(spark, sf, sizes=None, thresholds=(0, 5, 10)):
+    """Accuracy on both halves for each size and threshold of lexicons from the development half, up to the whole supported ranking;
+    frequencies are counted once and tokens are read once, for all configurations. The majority share stands beside each."""
+    return _swept(spark, sf, sizes, thresholds).select("size_each", "min_freq", "part", "n", "correct", "neutral", "accuracy", "neutral_share")
+
+
+def _best_of_sweep(spark, sf) -> DataFrame:
+    """The rows of n-best lexicons: at each threshold the size that is best on the development half, the smaller one of equals."""
+    of = lambda p, c: F.max(F.when(F.col("part") == p, F.col(c)))
+    both = _swept(spark, sf).groupBy("min_freq", "size_each", "entries", "n_configs").agg(of("dev", "accuracy").alias("acc_tuned"), of("test", "accuracy").alias("acc_held_out"), of("test", "majority").alias("acc_majority"))
+    row = F.struct(F.col("entries").alias("size"), "acc_tuned", "acc_held_out", "acc_majority", "n_configs")
+    best = both.groupBy("min_freq").agg(F.max_by(row, F.struct("acc_tuned", -F.col("size_each"))).alias("x"))
+    return best.select(F.concat(F.lit("n-best, threshold "), "min_freq").alias("name"), "x.*")
+
+
 @query("w_table1")
 def w_table1(spark, sf):
     """name, size, acc_tuned (development half), acc_held_out, acc_majority, n_configs: the seven lexicons."""
     plain, marked = src.labelled(spark, sf).select("doc_id", "text", "gold"), src.marked(spark, sf)
-    sc = ind.scored(ind.frequencies(_split(corpora(spark, sf), "dev"), "message")).cache()
     cands = _candidates(spark, sf)
     rows = [("emoticons", ind.marker_lexicon(spark), marked, 1)]
-    rows += [(f"n-best, threshold {k}", ind.n_best(sc, 100, k).select("word", "polarity"), plain, 1) for k in (0, 5, 10)]
     start = ind.marker_lexicon(spark)
     for name, docs, first in (("incremental", plain, None), ("incremental with emoticons", marked, start)):
         out = sel.incremental_select(cands, _split(docs, "dev"), first, RULES)
         rows.append((name, _chosen(spark, out, first), docs, out.tried))
     rows.append(("manual", manual(spark), plain, 1))
-    out = None
+    out = _best_of_sweep(spark, sf)
     for name, lex, docs, configs in rows:
         pred = cl.classify(docs.withColumn("part", ev.text_split()), lex, RULES, "doc_id", 10_000, ("gold", "part"))
         share = lambda p, c: F.count_if((F.col("part") == p) & c).cast("double") / F.count_if(F.col("part") == p)
         right = F.col("gold") == F.col("verdict")
         one = pred.agg(share("dev", right).alias("acc_tuned"), share("test", right).alias("acc_held_out"), F.greatest(*(share("test", F.col("gold") == g) for g in (-1, 0, 1))).alias("acc_majority"))
         one = one.crossJoin(lex.agg(F.count("*").alias("size"))).select(F.lit(name).alias("name"), "size", "acc_tuned", "acc_held_out", "acc_majority", F.lit(configs).alias("n_configs"))
-        out = one if out is None else out.unionByName(one)
+        out = out.unionByName(one)
     return out
 
 

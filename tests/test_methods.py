@@ -186,3 +186,23 @@ def test_selection_tries_the_whole_ranking(spark, sf):
                 hits[m] = f
     assert out.entries == list(lex.items()) and out.tried == len(order)
     assert max(n for n, *_ in out.trace) >= 400
+
+
+def test_best_lists_come_from_a_sweep_up_to_the_whole_ranking(spark, sf):
+    from moodmap.plans import lexicon_queries as lq
+
+    sc = ind.scored(ind.frequencies(lq._split(lq.corpora(spark, sf), "dev"), "message"))
+    swept = {(r.min_freq, r.size_each, r.part): r for r in lq._swept(spark, sf).collect()}
+    most = {k: ind.supported(sc, k).count() for k in (0, 5, 10)}
+    assert {k: max(n for j, n, _ in swept if j == k) for k in most} == {k: max(v, 1) for k, v in most.items()} and most[0] > 1000
+    docs = src.labelled(spark, sf)
+    for n in (30, most[0]):
+        lex = ind.n_best(sc, n).select("word", "polarity")
+        pred = cl.classify(lq._split(docs, "dev"), lex, lq.RULES, "doc_id", 10**6, ("gold",))
+        assert ev.accuracy(pred).first().correct == swept[0, n, "dev"].correct and lex.count() == swept[0, n, "dev"].entries
+    rows = {r.name: r for r in lq._best_of_sweep(spark, sf).collect()}
+    for k in most:
+        best = max((r for (j, _, p), r in swept.items() if j == k and p == "dev"), key=lambda r: (r.accuracy, -r.size_each))
+        row = rows[f"n-best, threshold {k}"]
+        assert (row.acc_tuned, row.size, row.n_configs) == (best.accuracy, best.entries, sum(j == k for j, *_ in swept) // 2)
+        assert row.acc_held_out == swept[k, best.size_each, "test"].accuracy
