@@ -95,16 +95,23 @@ class Model:
             best = max(best, self.beginnings.get(word[:n], 0.0))
         return best
 
-    def classified(self, token: str) -> tuple[int, float, bool]:
-        """Class, weight and whether the clause ends after it."""
-        word = "".join(c for c in token.casefold() if c.isalpha())
-        ends = token[-1:] in CLAUSE_END
+    def _kind(self, word: str) -> tuple[int, float]:
         if (w := self.weight(word)) > 0:
-            return INSULT, w, ends
+            return INSULT, w
         for kind, words, w in ((THREATENS, THREAT, 3.0), (TARGETS, TARGET, 0.0), (NEGATES, NEGATOR, 0.0), (REPORTS, REPORT, 0.0)):
             if word in words:
-                return kind, w, ends
-        return OTHER, 0.0, ends
+                return kind, w
+        return OTHER, 0.0
+
+    def classified(self, token: str) -> tuple[float, tuple[tuple[int, float, bool], ...]]:
+        """The largest weight, and for each word of the token class, weight and whether the clause ends after it. Words are parted at
+        what isn't a letter, and single letters beside others ('l'idiot') don't count; if none weighs, all letters are one word ('id-iot')."""
+        words = "".join(c if c.isalpha() else " " for c in token.lower()).split()
+        parts = [self._kind(w) for w in [w for w in words if len(w) > 1] or ["".join(words)]]
+        if len(words) > 1 and not any(w for _, w in parts) and (joined := self._kind("".join(words)))[1]:
+            parts = [joined]
+        last = len(parts) - 1
+        return max(w for _, w in parts), tuple((kind, w, i == last and token[-1:] in CLAUSE_END) for i, (kind, w) in enumerate(parts))
 
     def evidence(self, text: str, classified) -> tuple[float, int]:
         """The sum over matched clauses, and their number."""
@@ -112,7 +119,7 @@ class Model:
         total, matched = 0.0, 0
         for line in text.split("\n"):
             state, clause = 0, 0.0
-            for kind, weight, ends in map(classified, line.split()):
+            for kind, weight, ends in (part for _, parts in map(classified, line.split()) for part in parts):
                 state, factor = arcs[state, kind]
                 if weight:
                     clause += weight * factor
@@ -150,7 +157,7 @@ def _evidence(model: Model):
             found = []
             for text in batch.column(1):
                 text = text.as_py()
-                if any(x[1] for x in map(look, text.split())):
+                if any(x[0] for x in map(look, text.split())):
                     found.append(model.evidence(text, look))
                 else:
                     found.append((0.0, 0))

@@ -51,3 +51,11 @@ def test_odd_rows(spark):
     rows = tox.toxicity(docs, labels).collect()
     assert len(rows) == 4 and all(r.predicted == 0 for r in rows)
     assert tox.toxicity(docs.limit(0), labels).count() == 0
+
+
+def test_words_are_parted_and_cased_as_learned():
+    for text, n in (("toi l'idiot", 1), ("toi d’idiot!", 1), ("you idiot/idiot", 2), ("idiot-you", 1), ("you—idiot", 1), ("you id-iot", 1), ("you idiot's", 1)):
+        assert measure(text) == (4.0 * n, 1), text
+    assert measure("not l'idiot you")[0] < 4.0 and measure("you i'm c'est")[0] == 0.0
+    m = tox.Model({"scheißkerl": 4.0}, {"scheiß": 2.0}, -2.0, 2.0)
+    assert m.evidence("du Scheißkerl", tox.Classified(m).__getitem__)[0] == 4.0 and m.evidence("du scheißig", tox.Classified(m).__getitem__)[0] == 2.0
