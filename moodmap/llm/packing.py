@@ -24,7 +24,9 @@ patterns of the greedy step may leave a gap, everything else fills the window.
 from __future__ import annotations
 
 import hashlib
+import json
 import os
+import re
 import sys
 import zlib
 from array import array
@@ -33,6 +35,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import Broadcast
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -41,16 +44,58 @@ from .byte_bpe import vocabulary
 from .common import ship, staged, whole_text
 
 WINDOW, CLOSING = 4096, 2
-CACHED, CACHED_CHARS = 600_000, 32  # at most about 250 MB for a worker
-MARK = "\x7f"
+CACHED, CACHED_PARTS, CACHED_CHARS = 400_000, 250_000, 32  # of each generation; at most about 300 MB for a worker
+AT_ONCE = 4 << 20  # bytes of text that are looked up together
+MARK, PARTED = "\x7f", b"\xff" * 4  # no id has the value of the second
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
+#: The steps before the merges for which ``parts`` stands.
+STEPS = {
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {
+        "type": "Sequence",
+        "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+}
+#: Signs that NFC leaves alone in any order, whose small letters are one sign each, and whose kind no version of Unicode changes.
+LATIN = "a-z\u00df-\u00f6\u00f8-\u00ff\u0153"
+SIMPLE = re.compile("[!-;=-~\u00a1\u00ab\u00bb\u00bf\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff\u0152\u0153\u2013\u2014\u2018-\u201e\u2026]*")
+PARTS = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{LATIN}]+|[0-9]|\n|[^{LATIN}0-9\n]+")
+
+
+def shown(byte: int) -> str:
+    """The sign that stands for a byte in byte-level vocabularies: itself if it can be seen, else the next one from U+0100."""
+    hidden = [x for x in range(256) if not (33 <= x <= 126 or 161 <= x <= 172 or 174 <= x <= 255)]
+    return chr(256 + hidden.index(byte)) if byte in hidden else chr(byte)
+
+
+class Known(dict):
+    """What was looked up, in two generations: what the full younger one held stays until the next is full."""
+
+    def __init__(self, limit: int, always: dict | None = None):
+        super().__init__(always or {})
+        self.limit, self.always, self.older = limit, always or {}, {}
+
+    def missing(self, wanted: set) -> list:
+        """Those of ``wanted`` that neither generation has; those of the older one are moved."""
+        if len(self) > self.limit:
+            self.older = dict(self)
+            self.clear()
+            self.update(self.always)
+        fresh = wanted.difference(self)
+        known = {x: self.older[x] for x in fresh.intersection(self.older)}
+        self.update(known)
+        return list(fresh.difference(known))
 
 
 class WordIds:
-    """Ids of stretches between blanks, as little-endian unsigned 32-bit values; looked up, or encoded and kept.
+    """Ids of texts, as little-endian unsigned 32-bit values, by looking up the stretches between blanks.
 
     Only for tokenizers whose pre-tokenizer drops white space, so that stretches are encoded alone as in a text.
-    Stretches are kept in two generations: what the full younger one held stays until the next is full.
+    A new stretch of common Latin signs is parted as the tokenizer's first steps would (only for those of ``STEPS``),
+    and new parts alone go through the merges; any other one goes through the whole library.
     """
 
     def __init__(self, content: bytes):
@@ -62,14 +107,37 @@ class WordIds:
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
         self.mark = self.tokenizer.encode(MARK, add_special_tokens=False).ids
-        one, two, both = (e.ids for e in self.tokenizer.encode_batch(["a", "b", "a \n\t b"], add_special_tokens=False))
+        one, two, both = (e.ids for e in self.tokenizer.encode_batch(["a", "b", "a \n\t\r\v\f b"], add_special_tokens=False))
         if one + two != both:
             raise ValueError("the tokenizer does not drop white space")
-        self.younger: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
+        self.stretches, self.parts = Known(CACHED), Known(CACHED_PARTS, {"\n": PARTED})
+        self.merges, spec = None, json.loads(content)
+        suffix = spec["model"].get("end_of_word_suffix")
+        if suffix and spec["model"]["type"] == "BPE" and all(spec[k] == v for k, v in STEPS.items()):
+            vocabulary = spec["model"]["vocab"]
+            self.last = np.zeros(max(vocabulary.values()) + 1, bool)  # whether a token ends its part
+            self.last[[i for t, i in vocabulary.items() if t.endswith(suffix)]] = True
+            letters = (chr(c) for c in range(0xA1, 0x2100))
+            self.signs = [(c, "".join(map(shown, c.encode()))) for c in letters if SIMPLE.fullmatch(c) and c == c.lower()]
+            blank = {"type": "Split", "pattern": {"String": " "}, "behavior": "Removed", "invert": False}
+            self.merges = Tokenizer.from_str(json.dumps(spec | {"normalizer": None, "pre_tokenizer": blank, "added_tokens": []}))
+
+    def _part_ids(self, new: list[str]) -> dict[str, bytes]:
+        """Each part's ids, by the merges alone: a token with the suffix ends its part."""
+        groups = [new[k : k + 1000] for k in range(0, len(new), 1000)]
+        texts = [" ".join(g) for g in groups]
+        for sign, as_bytes in self.signs:
+            texts = [t if t.isascii() else t.replace(sign, as_bytes) for t in texts]
+        out: dict[str, bytes] = {}
+        for group, e in zip(groups, self.merges.encode_batch_fast(texts, add_special_tokens=False), strict=True):
+            ids = np.array(e.ids, "<u4")
+            ends = ((np.flatnonzero(self.last[ids]) + 1) * 4).tolist()
+            whole = ids.tobytes()
+            out.update(zip(group, (whole[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)), strict=True))
+        return out
 
-    def encoded(self, stretches: list[str]) -> list[bytes]:
-        """Each one's ids. Many go in one text, parted by a sign that has one token of its own and stands in none of them."""
+    def _by_library(self, stretches: list[str]) -> dict[str, bytes]:
+        """Many go in one text, parted by a sign that has one token of its own and stands in none of them."""
         plain = [x for x in stretches if MARK not in x and "<" not in x] if len(self.mark) == 1 else []
         out: dict[str, bytes] = {}
         groups = [plain[k : k + 500] for k in range(0, len(plain), 500)]
@@ -84,24 +152,39 @@ class WordIds:
         odd = [x for x in stretches if x not in out]
         for x, e in zip(odd, self.tokenizer.encode_batch_fast(odd, add_special_tokens=False), strict=True):
             out[x] = array("I", e.ids).tobytes()
-        return [out[x] for x in stretches]
-
-    def ids(self, texts: list[str]) -> list[bytes]:
-        """The ids of each text; stretches not known are encoded in one call."""
-        if len(self.younger) > CACHED:
-            self.younger, self.older = {}, self.younger
-        split = [t.replace("\n", " ").replace("\t", " ").split(" ") for t in texts]
-        fresh = set().union(*split).difference(self.younger)
-        known = {x: self.older[x] for x in fresh.intersection(self.older)}
-        new = list(fresh.difference(known))
-        self.younger.update(known)
-        self.younger.update(zip(new, self.encoded(new), strict=True))
-        out = [b"".join(map(self.younger.__getitem__, x)) for x in split]
+        return out
+
+    def encoded(self, stretches: list[str]) -> dict[str, bytes]:
+        """Each one's ids."""
+        simple = [x for x in stretches if SIMPLE.fullmatch(x)] if self.merges else []
+        found = PARTS.findall("\n".join(simple).lower())
+        new = self._part_ids(self.parts.missing(set(found)))
+        self.parts.update(new)
+        out = dict(zip(simple, b"".join(map(self.parts.__getitem__, found)).split(PARTED), strict=True)) if simple else {}
         for x in new:
             if len(x) > CACHED_CHARS:
-                del self.younger[x]
+                del self.parts[x]
+        if len(out) < len(stretches):
+            out |= self._by_library([x for x in stretches if x not in out])
         return out
 
+    def ids(self, texts: pa.StringArray) -> tuple[bytes, list[int]]:
+        """The ids of all texts in one, and where each text's begin (and the last one's end). Stretches are told apart and put
+        together by Arrow's dictionaries, so that each distinct one is looked up once."""
+        lists = pc.ascii_split_whitespace(texts)
+        words = lists.values.dictionary_encode()
+        distinct = words.dictionary.to_numpy(zero_copy_only=False).tolist()
+        new = self.encoded(self.stretches.missing(set(distinct)))
+        self.stretches.update(new)
+        values = list(map(self.stretches.__getitem__, distinct))
+        for x in new:
+            if len(x) > CACHED_CHARS:
+                del self.stretches[x]
+        ends = np.cumsum(np.fromiter(map(len, values), np.int64, len(values)) // 4)
+        each = pa.LargeListArray.from_arrays(np.concatenate([[0], ends]), pa.array(np.frombuffer(b"".join(values), "<u4")))
+        placed = each.take(words.indices)
+        return placed.values.to_numpy().tobytes(), placed.offsets.to_numpy()[lists.offsets.to_numpy()].tolist()
+
 
 _loaded: dict[str, WordIds] = {}
 
@@ -113,22 +196,34 @@ def loaded(content: bytes) -> WordIds:
     return _loaded[key]
 
 
+def portions(texts: pa.StringArray, size: int) -> Iterator[tuple[int, int]]:
+    """Stretches of rows with about ``size`` bytes of text, a row at least."""
+    ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False).astype(np.int64))
+    first = 0
+    while first < len(texts):
+        before = int(ends[first - 1]) if first else 0
+        past = max(first + 1, int(np.searchsorted(ends, before + size, "right")))
+        yield first, past
+        first = past
+
+
 def _cut(content: Broadcast, window: int, closing: int):
     tail = np.array([closing], "<u4").tobytes()
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = loaded(content.value)
         for batch in batches:
-            rows: list[tuple[int | None, int, int, int, int]] = []
-            for k in range(0, batch.num_rows, 256):
-                some = batch.slice(k, 256)
-                for doc, ids in zip(some.column(0).to_pylist(), words.ids(some.column(1).to_pylist()), strict=True):
-                    ids += tail
-                    n = len(ids) // 4
-                    for at in range(0, n, window):
-                        part = ids[4 * at : 4 * (at + window)]
-                        rows.append((doc, at, len(part) // 4, zlib.crc32(part), n))
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (zip(*rows, strict=True) if rows else [[]] * 5)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
+            docs = batch.column(0).to_pylist()
+            for first, past in portions(batch.column(1), AT_ONCE):
+                rows: list[tuple[int | None, int, int, int, int]] = []
+                ids, at = words.ids(pa.concat_arrays([batch.column(1).slice(first, past - first)]))
+                for doc, a, b in zip(docs[first:past], at[:-1], at[1:], strict=True):
+                    n = b - a + 1
+                    for start in range(0, n, window):
+                        length = min(window, n - start)
+                        crc = zlib.crc32(ids[4 * (a + start) : 4 * min(a + start + length, b)])
+                        rows.append((doc, start, length, zlib.crc32(tail, crc) if start + length == n else crc, n))
+                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*rows, strict=True)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
 
     return run
 

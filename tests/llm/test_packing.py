@@ -4,6 +4,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 from moodmap import _tokenizer_assets
+import pyarrow as pa
 from moodmap.llm import packing
 from tokenizers import Tokenizer
 
@@ -77,3 +78,29 @@ def test_least_squares_solves_what_can_be_solved():
     want = np.array([50.0, 7.0, 20.0])
     histogram = np.bincount(combos.ravel(), ((combos > 0) * want[:, None]).ravel(), 4097)
     assert np.abs(packing.least_squares(combos, histogram) - want).max() < 0.1
+
+
+def test_ids_of_odd_texts_equal_the_library(monkeypatch):
+    """Looked-up and parted stretches, with small caches, against the library; also a text for every sign up to U+2FFF."""
+    monkeypatch.setattr(packing, "CACHED", 300)
+    monkeypatch.setattr(packing, "CACHED_PARTS", 100)
+    content = open(WORDS, "rb").read()
+    words, library = packing.WordIds(content), Tokenizer.from_str(content.decode())
+    assert words.merges is not None
+    rng = random.Random(3)
+    signs = [*"abcXYZ019'\u2019 \t\n\r\v\f<|>.,-_#$%&éÉüÜßçœŒ«»“”…–Σ中😀ﬁ¼²ẞ\x1c\x00\x7f\u0301\u0130\u017f\u00a0\u0085\u2028", "<|endoftext|>", "<|startoftext|>", "'s", "'LL", "'re", "</w>", "x" * 40]
+    texts = ["".join(rng.choice(signs) for _ in range(rng.randint(0, 25))) for _ in range(6000)] + [f"a{chr(k)}b {chr(k)}" for k in range(1, 0x3000)]
+    for k in range(0, len(texts), 700):
+        some = texts[k : k + 700]
+        ids, at = words.ids(pa.array(some))
+        for text, e, a, b in zip(some, library.encode_batch(some, add_special_tokens=False), at, at[1:], strict=False):
+            assert ids[4 * a : 4 * b] == np.array(e.ids, "<u4").tobytes(), text
+    other = content.replace(b"[\\\\p{N}]|", b"[\\\\p{N}]+|")
+    assert other != content and packing.WordIds(other).merges is None
+
+
+def test_portions_hold_every_row_once():
+    sizes = [0, 5, 100, 1, 1, 1, 0, 7]
+    found = list(packing.portions(pa.array(["x" * n for n in sizes]), 8))
+    assert [x for a, b in found for x in range(a, b)] == list(range(len(sizes)))
+    assert all(b == a + 1 or sum(sizes[a:b]) <= 8 for a, b in found)
