@@ -25,9 +25,11 @@ def whole_text(name: str = "text") -> Column:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset on a local master (tests)."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         app = spark.sparkContext.applicationId
         if app not in _own:
             _own[app] = tempfile.mkdtemp(prefix="moodmap-shared-")
@@ -72,9 +74,37 @@ def text_id(name: str = "text") -> Column:
     return F.xxhash64(whole_text(name))
 
 
+def numbered(df: DataFrame) -> DataFrame:
+    """``df`` with its columns named kept_0, kept_1 and so on, so that no name of the input meets one made beside it."""
+    return df.toDF(*(f"kept_{i}" for i in range(len(df.columns))))
+
+
+def number_of(df: DataFrame, name: str) -> str:
+    """The name that column ``name`` of ``df`` has in ``numbered(df)``."""
+    names = df.columns if name in df.columns else [c.lower() for c in df.columns]
+    return f"kept_{names.index(name)}"
+
+
+def named(df: DataFrame, changed: dict[str, Column] | None = None) -> list[Column]:
+    """The columns of ``numbered(df)`` under their own names again, with new values for some."""
+    new = {number_of(df, c): value for c, value in (changed or {}).items()}
+    return [new.get(f"kept_{i}", F.col(f"kept_{i}")).alias(c) for i, c in enumerate(df.columns)]
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, lengthened until no column of ``df`` has it (in any case)."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def rows_kept(docs: DataFrame, kept: DataFrame) -> DataFrame:
-    """The rows of ``docs`` whose doc_id (nulls are equal) and text_id are in ``kept``, each once."""
-    with_id = docs.withColumn("kept_text_id", text_id())
-    wanted = kept.select(F.col("doc_id").alias("kept_doc_id"), F.col("text_id").alias("kept_id")).distinct()
-    joined = with_id.join(wanted, with_id["doc_id"].eqNullSafe(F.col("kept_doc_id")) & (F.col("kept_text_id") == F.col("kept_id")), "left_semi")
-    return joined.dropDuplicates(["doc_id", "kept_text_id"]).select(*docs.columns)
+    """The rows of ``docs`` whose doc_id (nulls are equal) and text_id are in ``kept``, each once.
+
+    The texts are shuffled once: both the join and the removal of repeated rows go by the same three columns."""
+    key = ["no_id", "id", "text_id"]
+    keyed = lambda df, doc: df.withColumns({"no_id": doc.isNull(), "id": F.coalesce(doc.cast("long"), F.lit(0).cast("long"))})
+    rows = keyed(numbered(docs).withColumn("text_id", text_id(number_of(docs, "text"))), F.col(number_of(docs, "doc_id")))
+    wanted = keyed(kept.select("doc_id", "text_id"), F.col("doc_id")).select(*key)
+    return rows.join(wanted.hint("merge"), key, "left_semi").dropDuplicates(key).select(*named(docs))

@@ -4,8 +4,9 @@ Numbers, dates and addresses are found by one pattern, validated (Luhn, mod 97,
 calendar, octets, number plan), and permuted within their format by keyed Feistel
 rounds, so a value gives the same pseudonym in every document, two values never
 share one, and the pseudonym is again valid. Where the longest match fails, its
-shorter ends at borders of groups are tried, and the scan goes on behind the valid
-part, or else behind the first group. What fails in every way stays as it is.
+shorter ends at borders of groups are tried, then a later kind that may begin there,
+and the scan goes on behind the valid part, or else behind the first group. What
+fails in every way stays as it is.
 
 - cards: all digits but the last; the Luhn digit is made anew
 - phones: the digits after the country code; signs stay
@@ -22,8 +23,10 @@ same by addition modulo each one's range. The round function is SHA-256 over key
 kind, round, place and the other half.
 
 ``key`` must be kept secret; it stands in query plans, so plans of real runs must
-not be published. Null texts stay null; empty and repeated rows are treated alike;
-an empty table gives no rows; other columns stay.
+not be published, or the key's form be given in spark.redaction.string.regex. Null
+texts stay null; empty and repeated rows are treated alike; an empty table gives no
+rows; other columns stay, whatever their names; beside a column ``pii`` of the input
+ours is ``pii_`` (with as many more signs as it takes).
 """
 
 from __future__ import annotations
@@ -31,6 +34,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import free_name, named, number_of, numbered
+
 ROUNDS = 8
 #: Lengths of IBANs by country.
 IBAN = {
@@ -145,16 +150,25 @@ def pseudonyms(m: str, key: str) -> dict[str, str]:
 def scanned(area: str, before: str, key: str) -> str:
     """SQL: struct(rest, out, kinds) of an area: its text with pseudonyms, and the kinds of the values found, each behind a comma."""
     q = lambda x: "r'" + x.replace("'", "\\x27") + "'"
+    new = pseudonyms("e", key)
     kind = "CASE " + " ".join(f"WHEN m RLIKE {q(f'^(?:{p})$')} THEN '{k}'" for k, p in KINDS.items()) + " END"
-    cases = " ".join(f"WHEN '{k}' THEN {sql}" for k, sql in pseudonyms("e", key).items())
+    cases = " ".join(f"WHEN '{k}' THEN {sql}" for k, sql in new.items())
     digits = "length(regexp_replace(substr(m, 1, i), '[^0-9]', ''))"
     border = "substr(m, i, 1) RLIKE '[0-9]' AND NOT substr(m, i + 1, 1) RLIKE '[0-9]'"
-    ends = f"CASE WHEN kind IN ('card', 'phone') THEN transform(filter(sequence(length(m), 1, -1), i -> {border} AND {digits} >= CASE kind WHEN 'card' THEN 13 ELSE 8 END), i -> substr(m, 1, i)) ELSE array(m) END"
-    # the longest valid end; ends behind it are not computed
-    first = f"aggregate({ends}, named_struct('m', '', 'new', ''), (b, e) -> CASE WHEN b.m <> '' THEN b ELSE {_let(f'CASE kind {cases} END', 'n', "named_struct('m', CASE WHEN n IS NULL THEN '' ELSE e END, 'new', coalesce(n, ''))")} END)"
+    shorter = lambda least: f"transform(filter(sequence(length(m), 1, -1), i -> {border} AND {digits} >= {least}), i -> substr(m, 1, i))"
+
+    def first(ends: str, made: str, of: str) -> str:
+        """The longest valid end; ends behind it are not computed."""
+        step = _let(made, "n", f"named_struct('m', CASE WHEN n IS NULL THEN '' ELSE e END, 'new', coalesce(n, ''), 'kind', {of})")
+        return f"aggregate({ends}, named_struct('m', '', 'new', '', 'kind', {of}), (b, e) -> CASE WHEN b.m <> '' THEN b ELSE {step} END)"
+
+    found = first(f"CASE WHEN kind IN ('card', 'phone') THEN {shorter("CASE kind WHEN 'card' THEN 13 ELSE 8 END")} ELSE array(m) END", f"CASE kind {cases} END", "kind")
+    # of the kinds that can begin where another one does, only the card comes later
+    card = _let(f"regexp_extract(substr(s.rest, length(pre) + 1), {q(f'^(?:{KINDS['card']})')}, 0)", "m", first(f"CASE WHEN m = '' THEN array() ELSE {shorter(13)} END", new["card"], "'card'"))
     group = "regexp_extract(m, '^[0-9A-Za-z]+|^[^0-9A-Za-z]', 0)"
-    went = "named_struct('rest', substr(s.rest, length(pre) + length(used)), 'out', concat(s.out, substr(pre, 2), CASE WHEN b.m = '' THEN used ELSE b.new END), 'kinds', concat(s.kinds, CASE WHEN b.m = '' THEN '' ELSE concat(',', kind) END))"
-    valued = _let(kind, "kind", _let(first, "b", _let(f"CASE WHEN b.m = '' THEN {group} ELSE b.m END", "used", _let(f"split(s.rest, {q(NEXT)}, 2)[0]", "pre", went))))
+    went = "named_struct('rest', substr(s.rest, length(pre) + length(used)), 'out', concat(s.out, substr(pre, 2), CASE WHEN b.m = '' THEN used ELSE b.new END), 'kinds', concat(s.kinds, CASE WHEN b.m = '' THEN '' ELSE concat(',', b.kind) END))"
+    either = _let(found, "t", f"CASE WHEN t.m = '' AND kind IN ('iso', 'ssn') THEN {card} ELSE t END")
+    valued = _let(kind, "kind", _let(f"split(s.rest, {q(NEXT)}, 2)[0]", "pre", _let(either, "b", _let(f"CASE WHEN b.m = '' THEN {group} ELSE b.m END", "used", went))))
     last = "named_struct('rest', '', 'out', concat(s.out, substr(s.rest, 2)), 'kinds', s.kinds)"
     step = f"CASE WHEN s.rest = '' THEN s ELSE {_let(f'regexp_extract(s.rest, {q(NEXT)}, 0)', 'm', f"CASE WHEN m = '' THEN {last} ELSE {valued} END")} END"
     steps = f"sequence(1, 2 * size(split({area}, '[^0-9A-Za-z]')) + 2)"  # each step but the last passes a group or a sign
@@ -163,12 +177,17 @@ def scanned(area: str, before: str, key: str) -> str:
 
 def pseudonymised(docs: DataFrame, key: str) -> DataFrame:
     """``docs`` with the text pseudonymised, and column ``pii``: how many values of each kind, as kind:number by kind."""
+    if not key:
+        raise ValueError("a key is needed")
     secret = "'" + key.replace("\\", "\\\\").replace("'", "\\'") + "'"
-    hits = F.arrays_zip(F.regexp_extract_all("text", F.lit(AREA), F.lit(0)).alias("m"), F.regexp_extract_all("text", F.lit(AREA), F.lit(1)).alias("before"))
-    df = docs.withColumn("pii_hits", F.when(F.col("text").rlike(ANY), hits))
-    df = df.withColumn("pii_gaps", F.when(F.col("pii_hits").isNotNull(), F.split("text", AREA)))
-    df = df.withColumn("pii_new", F.expr(f"transform(pii_hits, x -> {scanned('x.m', 'x.before', secret)})"))
-    whole = F.expr("array_join(transform(pii_gaps, (g, i) -> concat(g, coalesce(get(pii_new, i).out, ''))), '')")
-    found = "filter(split(array_join(transform(pii_new, x -> x.kinds), ''), ','), k -> k <> '')"
+    kept = numbered(docs)
+    text = F.col(number_of(docs, "text"))
+    hits = F.arrays_zip(F.regexp_extract_all(text, F.lit(AREA), F.lit(0)).alias("m"), F.regexp_extract_all(text, F.lit(AREA), F.lit(1)).alias("before"))
+    df = kept.withColumn("hits", F.when(text.rlike(ANY), hits))
+    df = df.withColumn("gaps", F.when(F.col("hits").isNotNull(), F.split(text, AREA)))
+    df = df.withColumn("new", F.expr(f"transform(hits, x -> {scanned('x.m', 'x.before', secret)})"))
+    whole = F.expr("array_join(transform(gaps, (g, i) -> concat(g, coalesce(get(new, i).out, ''))), '')")
+    found = "filter(split(array_join(transform(new, x -> x.kinds), ''), ','), k -> k <> '')"
     counts = F.expr(f"array_join(filter(transform(array({', '.join(repr(k) for k in sorted(KINDS))}), k -> concat(k, ':', size(filter({found}, x -> x = k)))), c -> NOT endswith(c, ':0')), ',')")
-    return df.select(*(F.when(F.col("pii_new").isNull(), F.col("text")).otherwise(whole).alias("text") if c == "text" else F.col(c) for c in docs.columns), F.coalesce(counts, F.lit("")).alias("pii"))
+    changed = F.when(F.col("new").isNull(), text).otherwise(whole)
+    return df.select(*named(docs, {"text": changed}), F.coalesce(counts, F.lit("")).alias(free_name(docs, "pii")))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import secrets
 from collections.abc import Callable
 
 from moodmap import _tokenizer_assets
@@ -11,10 +12,13 @@ from pyspark.sql import functions as F
 from . import byte_bpe, chat_format, dart_minhash, exact_dedup, packing, pii_feistel, quality_rules, secret_scan, token_counts, toxicity
 from .common import table
 
+_keys: dict[str, str] = {}
+
 
 def op1_pii_feistel(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The key comes from the session; the default is for trials only."""
-    key = spark.conf.get("spark.moodmap.pii.key", "a key for trials only")
+    """The key comes from the session. Without one, a random key holds for this application alone, so nothing can be linked to it later."""
+    own = _keys.setdefault(spark.sparkContext.applicationId, f"pii-key-{secrets.token_hex(16)}")
+    key = spark.conf.get("spark.moodmap.pii.key", own)
     return pii_feistel.pseudonymised(table(spark, sf_dir, "documents").select("doc_id", "text"), key)
 
 

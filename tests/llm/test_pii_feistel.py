@@ -1,11 +1,14 @@
 import datetime
+import hashlib
 import re
 
+import pytest
+import regex
 from moodmap.llm import pii_feistel as pii
 
 
 def run(spark, texts, key="k1"):
-    df = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts)], "doc_id long, text string, pii_hits string").drop("pii_hits")
+    df = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts)], "doc_id long, text string, pii_hits string")
     return {r.doc_id: r for r in pii.pseudonymised(df, key).collect()}
 
 
@@ -76,3 +79,134 @@ def test_values_beside_other_digits_are_found(spark):
         assert got[i].pii == kinds, (t, got[i])
         assert not any(v in got[i].text for v in gone) and len(got[i].text) - len(t) in range(-12, 13), (t, got[i])
     assert got[0].text.endswith(" 123, then") and got[3].text.endswith(" BIC, then")
+
+
+# ---- the same in plain Python ------------------------------------------------------------------------------------------
+CLASSES = ("0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
+
+
+def keyed(key, kind, *parts):
+    return int(hashlib.sha256("|".join([key, kind, *map(str, parts)]).encode()).hexdigest()[:12], 16)
+
+
+def permuted(body, key, kind):
+    s = body
+    for r in range(1, 9):
+        still, out = s[1 - r % 2 :: 2], ""
+        for i, c in enumerate(s):
+            a = next((a for a in CLASSES if c in a), None)
+            out += c if i % 2 != r % 2 or a is None else a[(a.index(c) + keyed(key, kind, r, i, still)) % len(a)]
+        s = out
+    return s
+
+
+def pair(left, right, a, b, key, kind):
+    for r in range(1, 9):
+        if r % 2:
+            left = (left + keyed(key, kind, r, right)) % a
+        else:
+            right = (right + keyed(key, kind, r, left)) % b
+    return left, right
+
+
+def refill(shape, body):
+    it = iter(body)
+    return "".join(next(it) if re.match("[A-Za-z0-9]", c) else c for c in shape)
+
+
+def plain(kind, m, key):
+    """The pseudonym of a match, or None."""
+    bare = re.sub("[^A-Za-z0-9]", "", m)
+    mod97 = lambda t: int("".join(str(int(c, 36)) for c in t)) % 97
+    if kind == "email":
+        w, tail = m.rsplit(".", 1)
+        return refill(w, permuted(re.sub("[^A-Za-z0-9]", "", w), key, kind)) + "." + tail
+    if kind == "iban":
+        if mod97(bare[4:] + bare[:4]) != 1:
+            return None
+        q = permuted(bare[4:], key, kind)
+        return refill(m, f"{bare[:2]}{98 - mod97(q + bare[:2] + '00'):02d}{q}")
+    if kind in ("iso", "day"):
+        sign = m[2]
+        try:
+            d = datetime.date.fromisoformat(m) if kind == "iso" else datetime.datetime.strptime(m, f"%d{sign}%m{sign}%Y").date()
+        except ValueError:
+            return None
+        if not 1800 <= d.year <= 2199:
+            return None
+        zero = datetime.date(1800, 1, 1)
+        a, b = pair((d - zero).days // 2319, (d - zero).days % 2319, 63, 2319, key, "date")
+        d = zero + datetime.timedelta(a * 2319 + b)
+        return d.isoformat() if kind == "iso" else f"{d.day:02d}{sign}{d.month:02d}{sign}{d.year}"
+    if kind == "ssn":
+        area, group, serial = map(int, m.split("-"))
+        if not 1 <= area <= 899 or area == 666 or not group or not serial:
+            return None
+        a, b = pair((area - 1 - (area > 666)) * 99 + group - 1, serial - 1, 898 * 99, 9999, key, kind)
+        area = a // 99 + 1
+        return f"{area + (area >= 666):03d}-{a % 99 + 1:02d}-{b + 1:04d}"
+    if kind == "phone":
+        if not 8 <= len(bare) <= 15:
+            return None
+        code = re.match(r"[+][0-9]{1,3}(?=[ .(-])|[+][0-9]|", m)[0]
+        rest = m[len(code) :]
+        return code + refill(rest, permuted(re.sub("[^A-Za-z0-9]", "", rest), key, kind))
+    if kind == "ip":
+        o = [int(x) for x in m.split(".")]
+        if max(o) > 255 or re.search(r"(^|[.])0[0-9]", m):
+            return None
+        a, b = pair(o[0] * 256 + o[1], o[2] * 256 + o[3], 65536, 65536, key, kind)
+        return f"{a // 256}.{a % 256}.{b // 256}.{b % 256}"
+    if not luhn(bare):
+        return None
+    q = permuted(bare[:-1], key, "card")
+    return refill(m, q + next(x for x in "0123456789" if luhn(q + x)))
+
+
+def java(pattern):
+    """Digits and word characters are ASCII there."""
+    inside = re.sub(r"\[[^\]]*\]", lambda m: m[0].replace(r"\d", "0-9").replace(r"\w", "A-Za-z0-9_"), pattern)
+    return regex.compile(inside.replace(r"\d", "[0-9]"))
+
+
+def scanned(text, key):
+    any_, each = java(pii.ANY), {k: java(p) for k, p in pii.KINDS.items()}
+    out, kinds, at = "", [], 0
+    while found := any_.search(text, at):
+        m, start = found[0], found.start()
+        kind = next(k for k, p in each.items() if p.fullmatch(m))
+        tries = [(kind, e) for e in ends(kind, m)]
+        if kind in ("iso", "ssn") and (c := each["card"].match(text[start:])):
+            tries += [("card", e) for e in ends("card", c[0])]
+        made = next(((k, e, new) for k, e in tries if (new := plain(k, e, key)) is not None), None)
+        used = made[1] if made else re.match("[0-9A-Za-z]+|[^0-9A-Za-z]", m)[0]
+        kinds += [made[0]] if made else []
+        out, at = out + text[at:start] + (made[2] if made else used), start + len(used)
+    return out + text[at:], kinds
+
+
+def ends(kind, m):
+    if kind not in ("card", "phone"):
+        return [m]
+    least = 13 if kind == "card" else 8
+    return [m[:i] for i in range(len(m), 0, -1) if m[i - 1] in CLASSES[0] and m[i : i + 1] not in tuple(CLASSES[0]) and sum(c in CLASSES[0] for c in m[:i]) >= least]
+
+
+def test_query_equals_plain_python(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    odd = ["pay NO42 4111 1111 1111 1111", "AB12 4111111111111111", "4111-11-11 1111 1111 11 x", "000-12-3456 7890 1234", "2024-02-30 4111 1111 1111 1111", "666-12-3456", "+4111111111111111", "x 01/02/2003 31.02.2003 29.02.2000", "é@b.de a.b@c.d.ee.", "(030) 555-1234 1.2.3.4", "GB82WEST12345698765432 4111 1111 1111 1111"]
+    texts |= {-1 - i: t for i, t in enumerate(odd)}
+    frame = spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(4)
+    found = 0
+    for r in pii.pseudonymised(frame, "k'1").collect():
+        text, kinds = scanned(texts[r.doc_id], "k'1")
+        assert r.text == text, (texts[r.doc_id][:200], r.text[:200])
+        assert r.pii == ",".join(f"{k}:{kinds.count(k)}" for k in sorted(set(kinds)))
+        found += len(kinds)
+    assert found > 50
+
+
+def test_no_key_no_run(spark):
+    with pytest.raises(ValueError, match="key"):
+        pii.pseudonymised(spark.createDataFrame([(1, "x")], "doc_id long, text string"), "")
