@@ -21,7 +21,7 @@ log10 (a table of fixed size); so the false-discovery share is limited in each
 band, not only over all lengths. Added spans ('random') never overlap base ones.
 
 Null or empty texts have no spans. Repeated rows are judged alike. Empty tables
-give no rows.
+give no rows. Other columns stay in ``redacted``, whatever their names.
 """
 
 from __future__ import annotations
@@ -31,7 +31,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged, whole_text
+from .common import named, number_of, numbered, staged, whole_text
 
 #: The base kinds in their order, with pattern, the group whose length counts, and its least length.
 BASE = (
@@ -104,19 +104,17 @@ def _found(df: DataFrame, name: str, pattern: str, group: int, build, kind: str)
 
 
 def scanned(docs: DataFrame, keep: tuple[str, ...]) -> DataFrame:
-    """``keep``, base (spans) and tested (runs with encoding, evidence and the verdict of the battery)."""
-    df = docs.select(*(F.col(c).alias(f"kept_{i}") for i, c in enumerate(keep)), whole_text().alias("text"))
+    """``keep`` (by their names in ``numbered(docs)``), base (spans) and tested (runs with encoding, evidence and the verdict of the battery)."""
+    df = numbered(docs).select(*keep, whole_text(number_of(docs, "text")).alias("text"))
     for kind, pattern, group, least in BASE:
         df = _found(df, kind, pattern, group, lambda hit, inner, at, k=kind: F.struct(F.lit(k).alias("kind"), at.alias("start"), (at + F.length(hit)).cast("int").alias("end"), F.length(inner).alias("size")), SPAN.replace("end:int", "end:int,size:int"))
         df = df.withColumn(kind, F.expr(f"filter({kind}, x -> x.size >= {least})"))
     df = _found(df, "runs", RUN, 0, lambda hit, _, at: F.struct(hit.alias("body"), at.alias("start"), (at + F.length(hit)).alias("end")), TOKENS)
-    # words of one case and plain numbers are no encoding of a secret
-    df = df.withColumn("runs", F.filter("runs", lambda x: x["body"].rlike("[0-9+/_=-]|[a-z][A-Z]|[A-Z]{2,}[a-z]") & ~x["body"].rlike("^[0-9=_+/-]+$|^[A-Za-z]?[a-z]+$")))
     base = F.array_sort(F.transform(F.concat(*(F.col(k) for k, *_ in BASE)), lambda x: F.struct(x["start"].alias("start"), _rank(x["kind"]).alias("rank"), x["end"].alias("end"), x["kind"].alias("kind"))))
     df = df.withColumn("base", F.transform(base, lambda x: F.struct(x["kind"].alias("kind"), x["start"].alias("start"), x["end"].alias("end")))).drop("text", *(k for k, *_ in BASE))
     for step in (_encoded, _valued, _summed, _judged):
         df = step(df)
-    return df.select(*(F.col(f"kept_{i}").alias(c) for i, c in enumerate(keep)), "base", F.col("runs").alias("tested"))
+    return df.select(*keep, "base", F.col("runs").alias("tested"))
 
 
 def _rank(kind: Column) -> Column:
@@ -183,8 +181,8 @@ def discovery_limits(found: DataFrame, q: float = FDR) -> DataFrame:
     return above.where(F.col("m") * F.pow(F.lit(10.0), -F.col("x.tenths") / 10) <= q * F.col("x.at_least")).groupBy("band").agg(F.min("x.tenths").alias("least"))
 
 
-def secret_spans(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), q: float = FDR) -> DataFrame:
-    """``keep``, base and spans: arrays of (kind, start, end), by start, then kind, in code points."""
+def secret_spans(docs: DataFrame, keep: tuple[str, ...], q: float = FDR) -> DataFrame:
+    """``keep`` (by their names in ``numbered(docs)``), base and spans: arrays of (kind, start, end), by start, then kind, in code points."""
     found = staged(scanned(docs, keep), "scanned")
     limits = staged(discovery_limits(found, q), "limits").groupBy().agg(F.map_from_entries(F.collect_list(F.struct("band", "least"))).alias("least"))
     added = F.filter("tested", lambda x: x["random"] & (x["tenths"] >= F.coalesce(F.try_element_at("least", x["band"]), F.lit(10**6))) & ~F.exists("base", lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"])))
@@ -200,22 +198,23 @@ def joined(spans: str) -> Column:
 def secret_report(docs: DataFrame) -> DataFrame:
     """doc_id, n_assign, n_access, n_hex, base_sha256, spans: one row for each document."""
     n = lambda kind: F.size(F.filter("base", lambda x: x["kind"] == kind)).cast("long")
-    return secret_spans(docs).select(
-        "doc_id", n("assign").alias("n_assign"), n("access").alias("n_access"), n("hex").alias("n_hex"),
+    key = number_of(docs, "doc_id")
+    return secret_spans(docs, (key,)).select(
+        F.col(key).alias("doc_id"), n("assign").alias("n_assign"), n("access").alias("n_access"), n("hex").alias("n_hex"),
         F.sha2(joined("base"), 256).alias("base_sha256"), joined("spans").alias("spans"),
     )
 
 
 def redacted(docs: DataFrame, mark: str = "[secret]") -> DataFrame:
     """``docs`` with every span's characters replaced by ``mark`` (overlapping spans by one); other columns stay."""
-    keep = tuple(docs.columns)
-    df = secret_spans(docs, keep)
+    whole = F.col(number_of(docs, "text"))
+    df = secret_spans(docs, tuple(numbered(docs).columns))
     zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
     def step(acc: Column, x: Column) -> Column:
-        gap = F.when(x["start"] >= acc["at"], F.concat(F.substring(F.col("text"), acc["at"] + 1, x["start"] - acc["at"]), F.lit(mark))).otherwise(F.lit(""))
+        gap = F.when(x["start"] >= acc["at"], F.concat(F.substring(whole, acc["at"] + 1, x["start"] - acc["at"]), F.lit(mark))).otherwise(F.lit(""))
         return F.struct(F.greatest(acc["at"], x["end"]).alias("at"), F.concat(acc["out"], gap).alias("out"))
 
     df = df.withColumn("cut", F.when(F.size("spans") > 0, F.aggregate("spans", zero, step)))
-    text = F.when(F.col("cut").isNull(), F.col("text")).otherwise(F.concat("cut.out", F.substring(F.col("text"), F.col("cut.at") + 1, F.length("text"))))
-    return df.select(*(text.alias("text") if c == "text" else F.col(c) for c in keep))
+    text = F.when(F.col("cut").isNull(), whole).otherwise(F.concat("cut.out", F.substring(whole, F.col("cut.at") + 1, F.length(whole))))
+    return df.select(*named(docs, {"text": text}))

@@ -1,4 +1,5 @@
 import hashlib
+import math
 import random
 import re
 
@@ -72,7 +73,7 @@ def test_runs_are_parted_at_equals_signs(spark):
         hits += got[i] != ""
     assert hits >= 200
     short = ["k=" + value(19), "k=" + value(18) + "=", "k=" + value(17) + "==", "k=" + value(18) + "==", "k=" + value(19) + "=", "k=" + value(20)]
-    found = secret_scan.scanned(frame(spark, short), ("doc_id",)).orderBy("doc_id").collect()
+    found = secret_scan.scanned(frame(spark, short), ("kept_0",)).orderBy("kept_0").collect()
     assert [[(x.start, x.end) for x in r.tested] for r in found] == [[], [], [], [(2, 22)], [(2, 22)], [(2, 22)]]
 
 
@@ -91,3 +92,64 @@ def test_recall_for_each_encoding_and_length(spark):
     assert share.pop("text") == 0
     least = {"20": 0.3, "32": 0.75, "40": 0.85, "64": 0.95}
     assert all(s >= least[k.split(":")[1]] for k, s in share.items()), share
+
+
+# ---- the battery and the discovery step in plain Python ----------------------------------------------------------------
+def judged(run):
+    """(band, tenths, whether the three tests pass) of a run, or None where no encoding holds it."""
+    body = run.replace("-", "+").replace("_", "/").rstrip("=")
+    alphabet = next((a for _, p, a in secret_scan.ENCODINGS if re.match(p, body)), None)
+    if alphabet is None or len(body) < 18:
+        return None
+    v, a, n = [alphabet.index(c) for c in body], len(alphabet), len(body)
+    expected = n / a
+    chi = sum((v.count(k) - expected) ** 2 / expected for k in range(a)) / (a - 1)
+    uniform = (chi ** (1 / 3) - (1 - 2 / (9 * (a - 1)))) / math.sqrt(2 / (9 * (a - 1)))
+    up = [2 * x >= a for x in v]
+    high, runs = sum(up), 1 + sum(x != y for x, y in zip(up, up[1:], strict=False))
+    pairs = 2 * high * (n - high)
+    middle = (runs - 1 - pairs / n) / math.sqrt(max(pairs * (pairs - n) / (n * n * (n - 1)), 1e-9))
+    mean = sum(v) / n
+    lagged = sum((x - mean) * (y - mean) for x, y in zip(v, v[1:], strict=False)) / max(sum((x - mean) ** 2 for x in v), 1e-9)
+    serial = (lagged + 1 / n) * math.sqrt(n)
+    evidence = min(sum(math.log10(1 / a / secret_scan.text_share(c, s)) for c in body) for s in secret_scan.TEXT_SHARES) - math.log10(len(secret_scan.ENCODINGS))
+    band = sum(len(run) >= b for b in secret_scan.BANDS[1:])
+    return band, max(min(math.floor(10 * evidence + 1e-4), 400), 0), uniform <= 3.5 and abs(middle) <= 3.5 and abs(serial) <= 3.5
+
+
+def all_spans(texts, q=0.001):
+    found = {i: [(m.start(), m.end(), j) for m in re.finditer(secret_scan.RUN, t or "") if (j := judged(m[0]))] for i, t in texts.items()}
+    tests = [j for runs in found.values() for *_, j in runs]
+    least = {}
+    for band in range(len(secret_scan.BANDS)):
+        mine = [j for j in tests if j[0] == band]
+        ok = [t for t in {j[1] for j in mine} if len(mine) * 10 ** (-t / 10) <= q * sum(j[2] and j[1] >= t for j in mine)]
+        least[band] = min(ok, default=10**6)
+    out = {}
+    for i, t in texts.items():
+        base = brute(t)
+        more = [("random", a, b) for a, b, j in found[i] if j[2] and j[1] >= least[j[0]] and not any(a < y and x < b for _, x, y in base)]
+        out[i] = {f"{k}:{a}:{b}" for k, a, b in base + more}
+    return out, len(tests)
+
+
+def test_all_spans_equal_plain_python(spark):
+    rng = random.Random(11)
+    docs = {r.doc_id: r.text for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").collect()}
+    for k in range(300):
+        alphabet = rng.choice(secret_scan.ENCODINGS)[2] + rng.choice(["", "", "-_"])
+        docs[-1 - k] = "so " + "".join(rng.choice(alphabet) for _ in range(rng.randint(15, 70))) + rng.choice(["", "=", "==", "=x"]) + " Donaudampfschifffahrtsgesellschaft 12345678901234567890123"
+    want, tests = all_spans(docs)
+    got = {r.doc_id: {x for x in r.spans.split(",") if x} for r in secret_scan.secret_report(spark.createDataFrame(list(docs.items()), "doc_id long, text string").repartition(4)).collect()}
+    assert got.keys() == want.keys() and tests > 600
+    assert [(docs[i], got[i], want[i]) for i in docs if got[i] != want[i]] == []
+    assert sum("random" in str(x) for x in want.values()) > 100
+
+
+def test_the_battery_sees_runs_of_one_case(spark):
+    rng = random.Random(12)
+    runs = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz234567") for _ in range(40)) for _ in range(30)] + ["".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ") for _ in range(56)) for _ in range(30)]
+    tested = secret_scan.scanned(frame(spark, [f"x {r} y" for r in runs]), ("kept_0",)).collect()
+    assert all(len(r.tested) == 1 for r in tested)
+    got = secret_scan.secret_report(frame(spark, [f"x {r} y" for r in runs])).collect()
+    assert sum(r.spans != "" for r in got) >= 50
