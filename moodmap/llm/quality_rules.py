@@ -21,12 +21,13 @@ the kinder one counts. Empty tables give no rows.
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, staged, whole_text
+from .common import WORD, named, number_of, numbered, staged, whole_text
 
 WINDOW = 8
 
@@ -73,12 +74,12 @@ def _repeat_words(ordered: Column) -> Column:
     return covered.cast("long")
 
 
-def counted(docs: DataFrame, risk: Risk, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """``keep`` (as kept_0 and so on), the base counts of each document, and those the rules need besides."""
-    text = whole_text()
-    known = F.when(F.col("lang").isin(*risk.strata), F.col("lang")).otherwise(F.lit("other"))
-    kept = [f"kept_{i}" for i in range(len(keep))]
-    base = docs.select(*(F.col(c).alias(k) for c, k in zip(keep, kept, strict=True)), known.alias("stratum"), text.alias("text"))
+def counted(docs: DataFrame, risk: Risk, whole: bool = False) -> DataFrame:
+    """doc_id, the base counts of each document, and those the rules need besides; ``whole``: beside all columns, as ``numbered(docs)`` has them."""
+    rows = numbered(docs)
+    lang = F.col(number_of(docs, "lang"))
+    kept = ["doc_id", *(rows.columns if whole else ())]
+    base = rows.withColumns({"doc_id": F.col(number_of(docs, "doc_id")), "stratum": F.when(lang.isin(*risk.strata), lang).otherwise(F.lit("other")), "text": whole_text(number_of(docs, "text"))})
     a = base.select(
         *kept, "stratum", "text",
         F.regexp_extract_all("text", F.lit(WORD), F.lit(0)).alias("words"),
@@ -101,7 +102,6 @@ def counted(docs: DataFrame, risk: Risk, keep: tuple[str, ...] = ("doc_id",)) ->
     return d.select(
         *kept, "stratum", "n_words", "word_chars", "n_symbols", "n_bangs", "n_lines", "n_dup_lines",
         F.when(F.col("ordered").isNull(), F.lit(0).cast("long")).otherwise(_repeat_words(F.col("ordered"))).alias("n_repeat_words"),
-        F.monotonically_increasing_id().alias("row_no"),  # a filter that needs it stays above this projection, else its terms would be made anew for each use
     )
 
 
@@ -120,14 +120,24 @@ VALUES = {
 
 
 def binomial_tail(n: Column, k: Column, p: float) -> Column:
-    """P(Bin(n, p) <= k), exactly, by the terms' recurrence in logarithms."""
-    odds = F.log(F.lit(p)) - F.log1p(F.lit(-p))
-    summed = F.aggregate(
-        F.sequence(F.lit(0).cast("long"), k),
-        F.struct((n * F.log1p(F.lit(-p))).alias("term"), F.lit(0.0).alias("sum")),
-        lambda a, j: F.struct((a["term"] + F.log((n - j).cast("double") / (j + 1)) + odds).alias("term"), (a["sum"] + F.exp(a["term"])).alias("sum")),
+    """P(Bin(n, p) <= k): the last term by log-gamma, and those before it by their ratios, to where they are too small to count.
+
+    Above the mean, where nothing is admitted, 1. So the work grows with the root of n only."""
+    last = _log_gamma(n + 1) - _log_gamma(k + 1) - _log_gamma(n - k + 1) + k * F.log(F.lit(p)) + (n - k) * F.log1p(F.lit(-p))
+    terms = F.least(k, (40 + 20 * F.sqrt(n * p * (1 - p))).cast("long"))
+    ratios = F.aggregate(
+        F.sequence(F.lit(0).cast("long"), terms),
+        F.struct(F.lit(1.0).alias("term"), F.lit(0.0).alias("sum")),
+        lambda a, i: F.struct((a["term"] * (k - i) / (n - k + i + 1) * ((1 - p) / p)).alias("term"), (a["sum"] + a["term"]).alias("sum")),
     )["sum"]
-    return F.when(k >= n, F.lit(1.0)).otherwise(summed)
+    return F.when((k >= n) | (k > n * p), F.lit(1.0)).otherwise(F.least(F.lit(1.0), F.exp(last) * ratios))
+
+
+def _log_gamma(x: Column) -> Column:
+    """Stirling's series ten steps up, and down again; right to about 1e-14 of the value."""
+    y = x.cast("double") + 10
+    series = (y - 0.5) * F.log(y) - y + 0.5 * math.log(2 * math.pi) + 1 / (12 * y) - 1 / (360 * y * y * y) + 1 / (1260 * y * y * y * y * y)
+    return series - sum((F.log(x.cast("double") + i) for i in range(1, 10)), F.log(x.cast("double")))
 
 
 def thresholds(counts: DataFrame, labels: DataFrame, risk: Risk) -> DataFrame:
@@ -173,19 +183,17 @@ def judged(counts: DataFrame, cuts: DataFrame, risk: Risk) -> DataFrame:
 
 def quality_rules(docs: DataFrame, labels: DataFrame, risk: Risk = Risk()) -> DataFrame:
     """doc_id, the base counts, base_failed, kept, and the rules failed: one row for each document."""
-    counts = staged(counted(docs, risk).withColumnRenamed("kept_0", "doc_id"), "quality")
+    counts = staged(counted(docs, risk), "quality")
     return judged(counts, cutoffs(counts, labels, risk), risk).select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", F.array_join("rules_failed", ",").alias("rules_failed")
     )
 
 
 def filtered(docs: DataFrame, labels: DataFrame, risk: Risk = Risk()) -> DataFrame:
-    """The rows of ``docs`` that are kept, with all their columns; counts are made again beside the text, which is cheaper than a join."""
-    counts = staged(counted(docs, risk).withColumnRenamed("kept_0", "doc_id"), "quality")
-    cuts = cutoffs(counts, labels, risk)
-    names = tuple(docs.columns)
-    kept = judged(counted(docs, risk, names), cuts, risk).where("kept AND row_no >= 0")
-    return kept.select(*(F.col(f"kept_{i}").alias(c) for i, c in enumerate(names)))
+    """The rows of ``docs`` that are kept, with all their columns, whatever their names. Rows are staged with their counts, which are
+    made once: the thresholds read the counts alone, and the filter reads both."""
+    counts = staged(counted(docs, risk, True), "quality")
+    return judged(counts, cutoffs(counts, labels, risk), risk).where("kept").select(*named(docs))
 
 
 def sql(risk: Risk = Risk()) -> str:

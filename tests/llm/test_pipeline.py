@@ -79,4 +79,17 @@ def test_binomial_tail_is_exact(spark):
     cases = [(10, 0), (10, 3), (50, 7), (400, 12), (7, 7)]
     df = spark.createDataFrame(cases, "n long, k long").withColumn("p", quality_rules.binomial_tail(F.col("n"), F.col("k"), 0.05))
     for r in df.collect():
-        assert abs(r.p - sum(comb(r.n, j) * 0.05**j * 0.95 ** (r.n - j) for j in range(r.k + 1))) < 1e-9
+        assert abs(r.p - sum(comb(r.n, j) * 0.05**j * 0.95 ** (r.n - j) for j in range(r.k + 1))) < 1e-9 or (r.k > 0.05 * r.n and r.p == 1)
+
+
+def test_binomial_tail_of_many_labels(spark):
+    """Against the sum of all terms by log-gamma, relative to the tail; and for counts whose terms nobody would sum."""
+    from math import exp, lgamma, log, log1p
+
+    cases = [(1000, 0), (5000, 20), (100_000, 900), (100_000, 940), (2_000_000, 19_700)]
+    big = (10**11, 10**9 - 200_000)
+    got = {(r.n, r.k): r.p for r in spark.createDataFrame([*cases, big], "n long, k long").withColumn("p", quality_rules.binomial_tail(F.col("n"), F.col("k"), 0.01)).collect()}
+    for n, k in cases:
+        want = sum(exp(lgamma(n + 1) - lgamma(j + 1) - lgamma(n - j + 1) + j * log(0.01) + (n - j) * log1p(-0.01)) for j in range(k + 1))
+        assert abs(got[n, k] - want) < 1e-6 * want, (n, k)
+    assert 1e-11 < got[big] < 1e-9  # 6.36 standard deviations below the mean
