@@ -10,7 +10,9 @@
 3. The candidates are counted exactly (map-side partial sums); those that are
    verified as frequent, fewer than ``heavy_share``, are broadcast and their rows
    are decided without a shuffle.
-4. The other digests, of at most n/heavy_share rows each, are shuffled as usual.
+4. The other digests, of at most n/heavy_share rows each, are shuffled as usual:
+   their sizes with partial sums, their rows past one row for each digest, so no
+   task holds a group.
 
 Null text counts as empty; null doc_ids come last in a group; of rows that are
 equal in doc_id too, exactly one stays. An empty table gives no rows. Other
@@ -23,7 +25,7 @@ from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import SPACE_RUN, rows_kept, ship, staged, text_id, whole_text
@@ -70,8 +72,9 @@ def exact_dedup(docs: DataFrame, counters: int = 2047, heavy_share: int = 512) -
 
     marked = rows.join(F.broadcast(winners), "digest", "left")
     heavy = marked.where(F.col("first").isNotNull())
-    same = Window.partitionBy("digest")
-    light = rows.join(F.broadcast(winners.select("digest")), "digest", "left_anti").withColumns({"group_size": F.count("*").over(same), "first": F.min(order).over(same)})
+    others = rows.join(F.broadcast(winners.select("digest")), "digest", "left_anti")
+    sizes = others.groupBy("digest").agg(F.count("*").alias("group_size"), F.min(order).alias("first"))
+    light = others.join(sizes.hint("merge"), "digest")
     both = heavy.select(*COLUMNS).unionByName(light.select(*COLUMNS))
     return both.select(
         "doc_id",
