@@ -15,8 +15,9 @@ counts as proven only where
 
 Where an overlap holds no such boundary, the left chunk is extended (doubling) and
 encoded again, in the end to the right one's end, when the two become one chunk.
-So counts equal those of the whole text, with memory bounded by a chunk unless a
-text has no white space at all.
+So counts equal those of the whole text. Beside the text itself, memory holds two
+chunks at a time, encoded one after the other, unless a text has no white space at
+all.
 
 Null counts as empty: 0 tokens. Repeated rows are counted alike; an empty table
 gives no rows; columns other than doc_id and text are not read.
@@ -72,8 +73,8 @@ class JsonTokens:
     def counts(self, texts: list[str]) -> list[int]:
         return [len(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def chunks(self, texts: list[str]) -> list[JsonChunk]:
-        return [JsonChunk(e) for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+    def chunk(self, text: str) -> JsonChunk:
+        return JsonChunk(self.tokenizer.encode(text, add_special_tokens=False))
 
 
 class PieceChunk:
@@ -112,8 +113,8 @@ class PieceTokens:
     def counts(self, texts: list[str]) -> list[int]:
         return [len(x) for x in self.processor.encode(texts, num_threads=1)]
 
-    def chunks(self, texts: list[str]) -> list[PieceChunk]:
-        return [PieceChunk(t, self.processor.encode(t, return_type="proto").pieces) for t in texts]
+    def chunk(self, text: str) -> PieceChunk:
+        return PieceChunk(text, self.processor.encode(text, return_type="proto").pieces)
 
 
 def _boundary(text: str, left, left_at: int, right, right_at: int, end: int, splits: Callable) -> tuple[int, int] | None:
@@ -134,18 +135,18 @@ def _boundary(text: str, left, left_at: int, right, right_at: int, end: int, spl
 
 def resynchronised(text: str, library: JsonTokens | PieceTokens, chunk: int = CHUNK, overlap: int = OVERLAP) -> Iterator[list[int]]:
     """The ids of ``text``, in parts, from overlapping chunks."""
-    at = list(range(0, max(1, len(text) - overlap), chunk - overlap))
-    ends = [min(a + chunk, len(text)) for a in at]
-    encoded = library.chunks([text[a:b] for a, b in zip(at, ends, strict=True)])
-    start, end, current = at[0], ends[0], encoded[0]
+    start, end = 0, min(chunk, len(text))
+    current = library.chunk(text[:end])
     taken = 0  # tokens of the current chunk that are out already
-    for right_at, right_end, right in zip(at[1:], ends[1:], encoded[1:], strict=True):
+    for right_at in range(chunk - overlap, len(text) - overlap, chunk - overlap):
+        right_end = min(right_at + chunk, len(text))
+        right = library.chunk(text[right_at:right_end])
         wider = overlap
         found = _boundary(text, current, start, right, right_at, end, library.splits)
         while found is None:
             wider *= 2
             end = min(right_at + wider, right_end)
-            current = library.chunks([text[start:end]])[0]  # what comes before its first boundary stays, and so does ``taken``
+            current = library.chunk(text[start:end])  # what comes before its first boundary stays, and so does ``taken``
             if end >= right_end:
                 break
             found = _boundary(text, current, start, right, right_at, end, library.splits)

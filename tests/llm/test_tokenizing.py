@@ -1,6 +1,9 @@
 import base64
 import hashlib
+import os
 import random
+import subprocess
+import sys
 
 from moodmap import _tokenizer_assets
 import pytest
@@ -77,3 +80,26 @@ def test_counts_equal_library(spark, texts, path):
             want = {i: len(library.encode(t or "")) for i, t in rows.items()}
         assert {i: r.n_tokens for i, r in got.items()} == want
         assert all(r.n_bytes == len((rows[i] or "").encode()) and r.over_limit == (want[i] > 100) for i, r in got.items())
+
+
+def test_memory_does_not_grow_with_a_text():
+    """Peak memory beside the text, in a process of its own, for a text of 0.5 and of 6 million characters."""
+    code = """
+import resource, sys
+from moodmap import _tokenizer_assets
+from moodmap.llm import token_counts as t
+peak = lambda: resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+library = t.loaded(open(_tokenizer_assets.path("word_bpe_49k.json"), "rb").read(), "json")
+text = "some words of a text, and 12 more; " * (int(sys.argv[1]) // 35)
+list(t.resynchronised(text[:30000], library))
+before = peak()
+n = sum(map(len, t.resynchronised(text, library)))
+print(n, peak() - before)
+"""
+    grown = []
+    for size in (500_000, 6_000_000):
+        out = subprocess.run([sys.executable, "-c", code, str(size)], capture_output=True, text=True, env=os.environ, check=True)
+        n, kb = map(int, out.stdout.split())
+        assert n == 11 * (size // 35)
+        grown.append(kb)
+    assert grown[1] < grown[0] + 20_000, grown
