@@ -217,11 +217,17 @@ def fitted(rows: list[tuple[float, int]], share: float, steps: int = 50) -> tupl
 
 
 def train(docs: DataFrame, labels: DataFrame, bound: int = BOUND) -> Model:
+    """Entries from the whole sample; the curve from evidence that each half of it gets by the entries of the other half, for a row's own
+    words would tell more about it than a new text's do."""
     chosen = sample(docs, labels, bound)
-    words, beginnings = learned(chosen)
-    model = Model(words, beginnings)
+    model = Model(*learned(chosen))
     toxic = chosen.select("doc_id", "toxic").distinct()
-    rows = [(r["evidence"], int(r["toxic"] == 1)) for r in evidence(chosen, model).join(toxic, "doc_id").select("evidence", "toxic").collect()]  # bounded like the sample
+    half = F.pmod(F.xxhash64(F.lit("half"), "doc_id"), F.lit(2))
+    rows: list[tuple[float, int]] = []
+    for part in (0, 1):
+        other = Model(*learned(chosen.where(half != part)))
+        judged = evidence(chosen.where(half == part), other).join(toxic, "doc_id").select("evidence", "toxic")
+        rows += [(r["evidence"], int(r["toxic"] == 1)) for r in judged.collect()]  # bounded like the sample
     if len({t for _, t in rows}) == 2:
         known = labels.where(F.col("toxic").isNotNull() & ~held_out()).agg(F.avg((F.col("toxic") == 1).cast("int"))).first()[0]
         model.intercept, model.slope = fitted(rows, known)

@@ -1,3 +1,4 @@
+import math
 import zlib
 
 from moodmap.llm import toxicity as tox
@@ -59,3 +60,44 @@ def test_words_are_parted_and_cased_as_learned():
     assert measure("not l'idiot you")[0] < 4.0 and measure("you i'm c'est")[0] == 0.0
     m = tox.Model({"scheißkerl": 4.0}, {"scheiß": 2.0}, -2.0, 2.0)
     assert m.evidence("du Scheißkerl", tox.Classified(m).__getitem__)[0] == 4.0 and m.evidence("du scheißig", tox.Classified(m).__getitem__)[0] == 2.0
+
+
+def by_clauses(text, model):
+    """Evidence by looking at each clause's words as a list, with no automaton."""
+    total, matched = 0.0, 0
+    for line in text.split("\n"):
+        clauses = [[]]
+        for token in line.split():
+            letters = "".join(c if c.isalpha() else " " for c in token.lower()).split()
+            words = [w for w in letters if len(w) > 1] or ["".join(letters)]
+            weight = lambda w: max([model.words.get(w, 0.0), *(model.beginnings.get(w[:n], 0.0) for n in range(4, 8) if n <= len(w))])
+            if len(letters) > 1 and not any(weight(w) > 0 or w in tox.THREAT for w in words) and (weight("".join(letters)) > 0 or "".join(letters) in tox.THREAT):
+                words = ["".join(letters)]
+            clauses[-1] += [(w, weight(w)) for w in words]
+            if token[-1] in ".!?;":
+                clauses.append([])
+        for clause in clauses:
+            kinds = ["insult" if x > 0 else next((k for k, s in (("threat", tox.THREAT), ("target", tox.TARGET), ("negator", tox.NEGATOR), ("report", tox.REPORT)) if w in s), "") for w, x in clause]
+            value = 0.0
+            for i, ((_, x), kind) in enumerate(zip(clause, kinds, strict=True)):
+                if kind in ("insult", "threat"):
+                    value += (x if kind == "insult" else 3.0 * 0.5) * (0.4 if "negator" in kinds[max(0, i - 3) : i] else 1) * (0.6 if "report" in kinds[:i] else 1)
+            if value:
+                total, matched = total + value * (1.0 if "target" in kinds else 0.8), matched + 1
+    return total, matched
+
+
+def test_scores_of_a_table_equal_plain_python(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    model = tox.train(docs, spark.read.parquet("/root/testdata/sf0.01/labels.parquet"))
+    assert model.words and model.beginnings
+    some = list(model.words)[:8]
+    made = [f"you {some[0]}. she said you {some[1]}!", f"not a {some[2]}; kill {some[3]}", f"l'{some[4]} he wrote\n{some[5]}-you {some[6]}/{some[7]}", "", "kill. nobody", "?! x-y a'b"]
+    texts = {r.doc_id: r.text for r in docs.collect()} | {-1 - i: t for i, t in enumerate(made)}
+    hits = 0
+    for r in tox.evidence(spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(4), model).collect():
+        total, matched = by_clauses(texts[r.doc_id], model)
+        assert r.n_clauses == matched and abs(r.evidence - total) < 1e-9, texts[r.doc_id][:300]
+        assert abs(r.score - 1 / (1 + math.exp(-max(-30, min(30, model.intercept + model.slope * math.log1p(total)))))) < 1e-9
+        hits += matched > 0
+    assert hits > 20
