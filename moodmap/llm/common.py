@@ -108,3 +108,12 @@ def rows_kept(docs: DataFrame, kept: DataFrame) -> DataFrame:
     rows = keyed(numbered(docs).withColumn("text_id", text_id(number_of(docs, "text"))), F.col(number_of(docs, "doc_id")))
     wanted = keyed(kept.select("doc_id", "text_id"), F.col("doc_id")).select(*key)
     return rows.join(wanted.hint("merge"), key, "left_semi").dropDuplicates(key).select(*named(docs))
+
+
+def joined_by_size(rows: DataFrame, groups: DataFrame, key: str, share: int = 512) -> DataFrame:
+    """``rows`` with the columns of their group in ``groups`` (one row for each ``key``, with its number of ``members``; both are read
+    twice). Groups of more than 1/``share`` of all members, fewer than ``share``, are broadcast, so that no task gets one whole."""
+    total = groups.agg(F.sum("members").alias("all_members"))
+    large = F.broadcast(groups.crossJoin(F.broadcast(total)).where(F.col("members") * share > F.col("all_members")).drop("all_members"))
+    others = rows.join(large.select(key), key, "left_anti").join(groups.hint("merge"), key)
+    return rows.join(large, key).unionByName(others)
