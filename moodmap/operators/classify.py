@@ -76,11 +76,11 @@ def classify(msgs: DataFrame, lexicon: DataFrame, rules: Rules = Rules(), key: s
 
 
 def classify_array(msgs: DataFrame, lexicon: DataFrame, rules: Rules = Rules(), key: str = "msg_id", keep: tuple[str, ...] = (), entries: int = 10_000) -> DataFrame:
-    """The same without a shuffle: the lexicon as one map in each row, for small lexicons."""
+    """The same without a shuffle, also on streams: the lexicon as one map in each row, for small lexicons."""
     if entries > BROADCAST_ENTRIES:
         raise ValueError("too large for a map")
     one = lexicon.agg(F.map_from_entries(F.collect_list(F.struct("word", "polarity"))).alias("lex"))
-    paired = msgs.select(key, *keep, tokens("text").alias("t")).crossJoin(F.broadcast(one))
+    paired = msgs.select(key, *keep, F.coalesce(tokens("text"), F.array().cast("array<string>")).alias("t")).crossJoin(F.broadcast(one))
     known = F.filter(_with_before("t"), lambda x: x["word"].isNotNull())
     signs = F.transform(known, lambda x: _signed(F.try_element_at("lex", x["word"]), F.coalesce(x["before"], F.lit("")), x["word"], rules))
     found = paired.select(key, *keep, F.array_compact(signs).alias("s"))
@@ -90,14 +90,22 @@ def classify_array(msgs: DataFrame, lexicon: DataFrame, rules: Rules = Rules(),
 
 
 def ablation(msgs: DataFrame, lexicon: DataFrame, gold: str = "gold", key: str = "msg_id", entries: int = 10_000) -> DataFrame:
-    """Accuracy of every rule setting: tokens are read once for each negation setting, not for each of all settings."""
-    parts = []
-    for negators, markers in product((NEGATORS, ()), (True, False)):
-        state = classify(msgs, lexicon, Rules(negators=negators, negate_markers=markers), key, entries, (gold,))
-        grid = [r for r in rule_grid() if r.negators == negators and r.negate_markers == markers]
-        each = F.explode(F.array(*(F.struct(F.lit(r.mixed).alias("mixed"), F.lit(r.tie).alias("tie"), decided(F.col("n_pos"), F.col("n_neg"), F.col("last_sign"), r).alias("verdict")) for r in grid)))
-        parts.append(state.select(gold, each.alias("x")).select(gold, "x.*", F.lit(bool(negators)).alias("negation"), F.lit(markers).alias("negate_markers")))
-    whole = parts[0]
-    for p in parts[1:]:
-        whole = whole.unionByName(p)
-    return whole.groupBy("mixed", "tie", "negation", "negate_markers").agg(F.count("*").alias("n"), F.count_if(F.col("verdict") == F.col(gold)).alias("correct"))
+    """Accuracy of every rule setting from one pass over the tokens: each hit's sign is kept as it is, flipped, and flipped unless the
+    word is a marker, and a message's sums of the three serve all settings."""
+    rows = msgs.select(key, tokens("text").alias("t")).select(key, F.posexplode(_with_before("t")).alias("pos", "t")).select(key, "pos", "t.*")
+    met = rows.join(small(lexicon.select("word", "polarity"), entries), "word")
+    before = F.coalesce("before", F.lit(""))
+    kinds = {(bool(n), m): Rules(negators=n, negate_markers=m) for n, m in ((NEGATORS, True), (NEGATORS, False), ((), True))}
+    signs = {k: _signed(F.col("polarity"), before, F.col("word"), r) for k, r in kinds.items()}
+    signed = met.select(key, "pos", *(s.alias(f"s{i}") for i, s in enumerate(signs.values())))
+    sums = [x for i in range(len(kinds)) for x in (F.count_if(F.col(f"s{i}") > 0).alias(f"p{i}"), F.count_if(F.col(f"s{i}") < 0).alias(f"n{i}"), F.max_by(f"s{i}", "pos").alias(f"l{i}"))]
+    state = msgs.select(key, gold).join(signed.groupBy(key).agg(*sums), key, "left")
+    place = {k: i for i, k in enumerate(kinds)} | {(False, False): 2}  # without negators nothing flips
+    z = lambda c: F.coalesce(F.col(c), F.lit(0))
+    settings = []
+    for r in rule_grid():
+        i = place[bool(r.negators), r.negate_markers]
+        names = (F.lit(r.mixed).alias("mixed"), F.lit(r.tie).alias("tie"), F.lit(bool(r.negators)).alias("negation"), F.lit(r.negate_markers).alias("negate_markers"))
+        settings.append(F.struct(*names, decided(z(f"p{i}"), z(f"n{i}"), z(f"l{i}"), r).alias("verdict")))
+    each = state.select(gold, F.explode(F.array(*settings)).alias("x")).select(gold, "x.*")
+    return each.groupBy("mixed", "tie", "negation", "negate_markers").agg(F.count("*").alias("n"), F.count_if(F.col("verdict") == F.col(gold)).alias("correct"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import FROWNIES, NEGATORS_ALL, SMILEYS, exploded, is_word, tokens
@@ -12,6 +12,7 @@ from ..operators import classify as cl
 from ..operators import evaluate as ev
 from ..operators import induction as ind
 from ..operators import select as sel
+from ..sources import sinks
 from ..sources import tables as src
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -239,13 +240,16 @@ query(
 SELECT n, correct, accuracy, (p + z * z / (2 * n) - z * sqrt(p * (1 - p) / n + z * z / (4 * n * n))) / (1 + z * z / n) AS low, (p + z * z / (2 * n) + z * sqrt(p * (1 - p) / n + z * z / (4 * n * n))) / (1 + z * z / n) AS high FROM b""",
 )(lambda s, d: ev.with_interval(ev.accuracy(_classified(s, d))))
 _conf = ", ".join(f"count(*) FILTER (verdict = {v}) AS {n}" for v, n in ((-1, "as_neg"), (0, "as_neu"), (1, "as_pos")))
-for _name in ("confusion", "a_pivot"):
+for _name in ("confusion",):
     query(
         _name,
         f"""WITH {LAB}, {MANUAL}, {_pred('lab')}, c AS (SELECT gold, {_conf} FROM pred GROUP BY gold), o AS (SELECT *, CASE gold WHEN -1 THEN as_neg WHEN 0 THEN as_neu ELSE as_pos END AS own,
 CASE gold WHEN -1 THEN sum(as_neg) OVER () WHEN 0 THEN sum(as_neu) OVER () ELSE sum(as_pos) OVER () END AS every FROM c)
 SELECT gold, as_neg, as_neu, as_pos, own::DOUBLE / (as_neg + as_neu + as_pos) AS recall, own::DOUBLE / nullif(every, 0) AS precision FROM o""",
     )(lambda s, d: ev.confusion(_classified(s, d)))
+query("a_pivot", f"WITH {LAB} SELECT lang, count(*) FILTER (gold = -1) AS neg, count(*) FILTER (gold = 0) AS neu, count(*) FILTER (gold = 1) AS pos FROM lab GROUP BY lang")(
+    lambda s, d: src.labelled(s, d).groupBy("lang").pivot("gold", [-1, 0, 1]).count().select("lang", *(F.coalesce(F.col(str(g)), F.lit(0)).cast("long").alias(n) for g, n in ((-1, "neg"), (0, "neu"), (1, "pos"))))
+)
 query("corpus_sizes", f"WITH {LAB} SELECT CASE gold WHEN 1 THEN 'pos' WHEN -1 THEN 'neg' ELSE 'neu' END AS cls, count(*) AS messages FROM lab GROUP BY ALL")(lambda s, d: ev.corpus_sizes(corpora(s, d)))
 query("vocabulary_size", f"WITH {_freq()} SELECT count(*) AS words FROM freq WHERE f_pos > 0 OR f_neg > 0")(lambda s, d: ev.vocabulary_size(freq(s, d)))
 query("inspect_lexicon", f"WITH {LAB}, {MANUAL}, t AS (SELECT DISTINCT doc_id, gold, unnest({WORDS}) AS word FROM lab), i AS (SELECT word, polarity, count(*) FILTER (gold = 1) AS n_pos, count(*) FILTER (gold = 0) AS n_neu, count(*) FILTER (gold = -1) AS n_neg FROM t JOIN lex USING (word) GROUP BY ALL) SELECT *, (n_pos > 0)::INT + (n_neu > 0)::INT + (n_neg > 0)::INT = 1 AS one_class FROM i")(
@@ -260,6 +264,17 @@ def _split(docs: DataFrame, part: str) -> DataFrame:
     return docs.withColumn("part", ev.text_split()).where(F.col("part") == part)
 
 
+def balanced(docs: DataFrame, part: str, most: int = 600) -> DataFrame:
+    """The first messages of each class in a half, in equal numbers, ``most`` at most: heaps pick the ids, which are few and broadcast."""
+    half = _split(docs, part).select("doc_id", "gold")
+    first = [half.where(F.col("gold") == g).orderBy("doc_id").limit(most) for g in (-1, 0, 1)]
+    some = first[0].unionByName(first[1]).unionByName(first[2])
+    k = some.groupBy("gold").agg(F.count("*").alias("n")).agg(F.min("n").alias("k"))
+    nth = some.withColumn("nth", F.row_number().over(Window.partitionBy("gold").orderBy("doc_id")))
+    ids = nth.crossJoin(F.broadcast(k)).where("nth <= k").select("doc_id")
+    return docs.join(F.broadcast(ids), "doc_id", "left_semi").withColumn("part", F.lit(part))
+
+
 def _candidates(spark, sf) -> DataFrame:
     """Both whole rankings, from message counts of the development half only."""
     sc = ind.scored(ind.frequencies(_split(corpora(spark, sf), "dev"), "message"))
@@ -273,13 +288,13 @@ def _trace(spark, out: sel.Selection) -> DataFrame:
 
 @query("lex_incremental")
 def lex_incremental(spark, sf):
-    """Tuned on the scored messages, as described; see incremental_heldout for the sound figure."""
-    return _trace(spark, sel.incremental_select(_candidates(spark, sf), src.labelled(spark, sf), rules=RULES))
+    """Tuned on the scored messages, as described: the test half's balanced set; see incremental_heldout for the sound figure."""
+    return _trace(spark, sel.incremental_select(_candidates(spark, sf), balanced(src.labelled(spark, sf), "test"), rules=RULES))
 
 
 @query("lex_incremental_emoticons")
 def lex_incremental_emoticons(spark, sf):
-    return _trace(spark, sel.incremental_select(_candidates(spark, sf), src.marked(spark, sf), ind.marker_lexicon(spark), RULES))
+    return _trace(spark, sel.incremental_select(_candidates(spark, sf), balanced(src.marked(spark, sf), "test"), ind.marker_lexicon(spark), RULES))
 
 
 def _chosen(spark, out: sel.Selection, start: DataFrame | None = None) -> DataFrame:
@@ -289,14 +304,22 @@ def _chosen(spark, out: sel.Selection, start: DataFrame | None = None) -> DataFr
 
 @query("incremental_heldout")
 def incremental_heldout(spark, sf):
-    """Selected on the development half, scored on both halves: the gap is the price of tuning."""
+    """Selected on the balanced set of the development half, scored there and on that of the test half: the gap is the price of tuning."""
+    return _gap(spark, sf, "dev", "test")
+
+
+@query("selection_gap")
+def selection_gap(spark, sf):
+    """The other way round, as described: tuned on the test set, and what the lexicon is worth on messages it has not seen."""
+    return _gap(spark, sf, "test", "dev")
+
+
+def _gap(spark, sf, tuned: str, other: str) -> DataFrame:
     docs = src.labelled(spark, sf)
-    out = sel.incremental_select(_candidates(spark, sf), _split(docs, "dev"), rules=RULES)
-    dev, test = (ev.accuracy(cl.classify(_split(docs, p), _chosen(spark, out), RULES, "doc_id", len(out.entries), KEEP)) for p in ("dev", "test"))
-    return ev.selection_gap(dev, test)
+    out = sel.incremental_select(_candidates(spark, sf), balanced(docs, tuned), rules=RULES)
+    return ev.selection_gap(*(ev.accuracy(cl.classify(balanced(docs, p), _chosen(spark, out), RULES, "doc_id", len(out.entries), KEEP)) for p in (tuned, other)))
 
 
-query("selection_gap")(incremental_heldout)
 _DEV = "dev AS (SELECT *, CASE WHEN ('0x' || md5(lower(trim(text)))[1])::INT < 8 THEN 'dev' ELSE 'test' END AS part FROM lab)"
 
 
@@ -317,9 +340,9 @@ def _size_grid(most: int) -> list[int]:
     return [*(n for n in sizes if n < most), max(most, 1)]
 
 
-def _swept(spark, sf, sizes=None, thresholds=(0, 5, 10)) -> DataFrame:
+def _swept(spark, sf, sizes=None, thresholds=(0, 5, 10), docs: DataFrame | None = None) -> DataFrame:
     """size_each, min_freq, part, with the measures of each lexicon, its entries and the number of sizes tried at its threshold."""
-    docs = src.labelled(spark, sf)
+    docs = src.labelled(spark, sf) if docs is None else docs
     sc = ind.scored(ind.frequencies(_split(corpora(spark, sf), "dev"), "message")).cache()
     counts = sc.agg(*(F.count_if(F.least("f_pos", "f_neg") >= k) for k in thresholds)).first()
     pairs = [(n, k) for k, most in zip(thresholds, counts, strict=True) for n in (sizes or _size_grid(most))]
@@ -352,42 +375,46 @@ def sweep_nbest(spark, sf, sizes=None, thresholds=(0, 5, 10)):
     return _swept(spark, sf, sizes, thresholds).select("size_each", "min_freq", "part", "n", "correct", "neutral", "accuracy", "neutral_share")
 
 
-def _best_of_sweep(spark, sf) -> DataFrame:
-    """The rows of n-best lexicons: at each threshold the size that is best on the development half, the smaller one of equals."""
+def _best_of_sweep(spark, sf, docs: DataFrame | None = None) -> DataFrame:
+    """The rows of n-best lexicons: at each threshold the size that is best on the development half, the smaller one of equals; and what
+    the size that is best on the test half reaches there."""
     of = lambda p, c: F.max(F.when(F.col("part") == p, F.col(c)))
-    both = _swept(spark, sf).groupBy("min_freq", "size_each", "entries", "n_configs").agg(of("dev", "accuracy").alias("acc_tuned"), of("test", "accuracy").alias("acc_held_out"), of("test", "majority").alias("acc_majority"))
-    row = F.struct(F.col("entries").alias("size"), "acc_tuned", "acc_held_out", "acc_majority", "n_configs")
-    best = both.groupBy("min_freq").agg(F.max_by(row, F.struct("acc_tuned", -F.col("size_each"))).alias("x"))
-    return best.select(F.concat(F.lit("n-best, threshold "), "min_freq").alias("name"), "x.*")
+    both = _swept(spark, sf, docs=docs).groupBy("min_freq", "size_each", "entries", "n_configs").agg(of("dev", "accuracy").alias("acc_tuned"), of("test", "accuracy").alias("acc_held_out"), of("test", "n").alias("n_held_out"), of("test", "majority").alias("acc_majority"))
+    row = F.struct(F.col("entries").alias("size"), "acc_tuned", "acc_held_out", "n_held_out", "acc_majority", "n_configs")
+    best = both.groupBy("min_freq").agg(F.max_by(row, F.struct("acc_tuned", -F.col("size_each"))).alias("x"), F.max("acc_held_out").alias("acc_tuned_on_test"))
+    return best.select(F.concat(F.lit("n-best, threshold "), "min_freq").alias("name"), "x.*", "acc_tuned_on_test")
 
 
 @query("w_table1")
 def w_table1(spark, sf):
-    """name, size, acc_tuned (development half), acc_held_out, acc_majority, n_configs: the seven lexicons."""
-    plain, marked = src.labelled(spark, sf).select("doc_id", "text", "gold"), src.marked(spark, sf)
-    cands = _candidates(spark, sf)
-    rows = [("emoticons", ind.marker_lexicon(spark), marked, 1)]
+    """The seven lexicons on the balanced sets of both halves: name, size, acc_tuned (development set), acc_held_out (test set) with its
+    interval, the largest class's share, how many configurations were tried, and the accuracy of what is tuned on the test set itself."""
+    plain, marked = (f(spark, sf).select("doc_id", "text", "gold") for f in (src.labelled, src.marked))
+    sets = {k: {p: sinks.stored(balanced(docs, p), "evaluation") for p in ("dev", "test")} for k, docs in (("plain", plain), ("marked", marked))}
+    cands = sinks.stored(_candidates(spark, sf), "candidates")
     start = ind.marker_lexicon(spark)
-    for name, docs, first in (("incremental", plain, None), ("incremental with emoticons", marked, start)):
-        out = sel.incremental_select(cands, _split(docs, "dev"), first, RULES)
-        rows.append((name, _chosen(spark, out, first), docs, out.tried))
-    rows.append(("manual", manual(spark), plain, 1))
-    out = _best_of_sweep(spark, sf)
-    for name, lex, docs, configs in rows:
-        pred = cl.classify(docs.withColumn("part", ev.text_split()), lex, RULES, "doc_id", 10_000, ("gold", "part"))
-        share = lambda p, c: F.count_if((F.col("part") == p) & c).cast("double") / F.count_if(F.col("part") == p)
+    rows = [("emoticons", start, "marked", 1, None), ("manual", manual(spark), "plain", 1, None)]
+    for name, kind, first in (("incremental", "plain", None), ("incremental with emoticons", "marked", start)):
+        dev, test = (sel.incremental_select(cands, sets[kind][p], first, RULES) for p in ("dev", "test"))
+        rows.append((name, _chosen(spark, dev, first), kind, dev.tried, (test.trace[-1][-1] if test.trace else test.start_correct) / max(1, test.messages)))
+    out = _best_of_sweep(spark, sf, sets["plain"]["dev"].unionByName(sets["plain"]["test"]))
+    for name, lex, kind, configs, on_test in rows:
+        pred = cl.classify(sets[kind]["dev"].unionByName(sets[kind]["test"]), lex, RULES, "doc_id", 10_000, ("gold", "part"))
+        of = lambda p: F.col("part") == p
+        share = lambda p, c: F.count_if(of(p) & c).cast("double") / F.count_if(of(p))
         right = F.col("gold") == F.col("verdict")
-        one = pred.agg(share("dev", right).alias("acc_tuned"), share("test", right).alias("acc_held_out"), F.greatest(*(share("test", F.col("gold") == g) for g in (-1, 0, 1))).alias("acc_majority"))
-        one = one.crossJoin(lex.agg(F.count("*").alias("size"))).select(F.lit(name).alias("name"), "size", "acc_tuned", "acc_held_out", "acc_majority", F.lit(configs).alias("n_configs"))
+        one = pred.agg(share("dev", right).alias("acc_tuned"), share("test", right).alias("acc_held_out"), F.count_if(of("test")).alias("n_held_out"), F.greatest(*(share("test", F.col("gold") == g) for g in (-1, 0, 1))).alias("acc_majority"))
+        one = one.crossJoin(lex.agg(F.count("*").alias("size"))).withColumns({"name": F.lit(name), "n_configs": F.lit(configs), "acc_tuned_on_test": F.col("acc_held_out") if on_test is None else F.lit(on_test)})
         out = out.unionByName(one)
-    return out
+    low, high = ev.wilson(F.col("acc_held_out") * F.col("n_held_out"), F.col("n_held_out"))
+    return out.withColumns({"low": low, "high": high})
 
 
 @query("w_inspect")
 def w_inspect(spark, sf):
     """The words of the incremental lexicon with the messages of each class that hold them."""
     docs = src.labelled(spark, sf)
-    return ev.inspect(_chosen(spark, sel.incremental_select(_candidates(spark, sf), _split(docs, "dev"), rules=RULES)), exploded(docs, "doc_id", ("word",), ("gold",)))
+    return ev.inspect(_chosen(spark, sel.incremental_select(_candidates(spark, sf), balanced(docs, "dev"), rules=RULES)), exploded(docs, "doc_id", ("word",), ("gold",)))
 
 
 # ---- workloads on corpora and rankings --------------------------------------------------------------------------------
@@ -427,9 +454,4 @@ def w_rankings(spark, sf):
 @query("w_split", f"WITH {LAB}, {_DEV}, k AS (SELECT least(600, min(n)) AS k FROM (SELECT count(*) AS n FROM dev WHERE part = 'test' GROUP BY gold)) SELECT doc_id, gold FROM dev, k WHERE part = 'test' QUALIFY row_number() OVER (PARTITION BY gold ORDER BY doc_id) <= any_value(k) OVER ()")
 def w_split(spark, sf):
     """The test half, the first messages of each class in equal numbers (600 at most)."""
-    from pyspark.sql import Window
-
-    test = _split(src.labelled(spark, sf), "test").select("doc_id", "gold")
-    k = test.groupBy("gold").agg(F.count("*").alias("n")).agg(F.least(F.lit(600), F.min("n")).alias("k"))
-    nth = test.withColumn("nth", F.row_number().over(Window.partitionBy("gold").orderBy("doc_id")))
-    return nth.crossJoin(F.broadcast(k)).where("nth <= k").select("doc_id", "gold")
+    return balanced(src.labelled(spark, sf), "test").select("doc_id", "gold")

@@ -14,8 +14,9 @@ from ..operators import induction as ind
 from ..operators import select as sel
 from ..sources import sinks
 from ..sources import tables as src
+from ..streaming import views
 from . import regional_queries as rq
-from .lexicon_queries import LAB, MANUAL, NEGATIVE, POSITIVE, RULES, WORDS, Query, _candidates, _hits, _list, _nbest, _pred, _scores, freq, manual
+from .lexicon_queries import LAB, MANUAL, NEGATIVE, POSITIVE, RULES, WORDS, Query, _candidates, _hits, _list, _nbest, _pred, _scores, balanced, freq, manual
 
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
@@ -139,7 +140,7 @@ query("win_last_hit", f"WITH {LAB}, {MANUAL}, {_hits('lab')} SELECT doc_id, last
 @query("win_running_gain")
 def win_running_gain(spark, sf):
     """The incremental trace with the running sum of gains."""
-    out = sel.incremental_select(_candidates(spark, sf), src.labelled(spark, sf), rules=RULES)
+    out = sel.incremental_select(_candidates(spark, sf), balanced(src.labelled(spark, sf), "dev"), rules=RULES)
     steps = spark.createDataFrame([(n, c) for n, _, _, c in out.trace], "nth long, correct long")
     w = Window.orderBy("nth")  # of accepted entries only, which are few
     gain = F.col("correct") - F.lag("correct", 1, out.start_correct).over(w)
@@ -202,7 +203,7 @@ def u_score_agg(spark, sf):
 @query("u_trace")
 def u_trace(spark, sf):
     """The incremental trace as a table function over the accepted entries, with each one's gain."""
-    out = sel.incremental_select(_candidates(spark, sf), src.labelled(spark, sf), rules=RULES)
+    out = sel.incremental_select(_candidates(spark, sf), balanced(src.labelled(spark, sf), "dev"), rules=RULES)
 
     @F.udtf(returnType="step int, word string, gain int")
     class Trace:
@@ -255,5 +256,5 @@ def sink_map(spark, sf):
     return spark.read.schema("region_id int, score double").option("header", "true").csv(at)
 
 
-query("src_stream", rq.SQL["st_classify"])(rq.QUERIES["st_classify"])
-query("sink_stream", rq.SQL["st_tumbling"])(rq.QUERIES["st_tumbling"])
+query("src_stream", "SELECT event_id, user_id, event_type FROM events")(lambda s, d: views.copied(s, d))
+query("sink_stream", f"WITH {rq._moods(5)} SELECT region_id, count(*) AS n, sum(verdict)::BIGINT AS total FROM mood GROUP BY region_id")(lambda s, d: views.totals(s, d, views.scored(s, d, rq.verdicts(s, d))))

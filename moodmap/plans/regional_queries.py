@@ -194,10 +194,14 @@ def w_multi_indicator(spark, sf):
 # ---- streams ----------------------------------------------------------------------------------------------------------
 _EV = "ev AS (SELECT e.event_id AS msg_id, e.user_id, e.ts, e.event_id % c.n AS doc_id FROM events e, (SELECT count(*) AS n FROM documents) c)"
 _SM = f"{LAB}, {MANUAL}, {_pred('lab')}, {_EV}, sm AS (SELECT ev.*, verdict FROM ev JOIN pred USING (doc_id)), wm AS (SELECT max(ts) - INTERVAL 1 HOUR AS w FROM sm)"
-query("st_classify", f"WITH {_SM} SELECT msg_id, verdict FROM sm")(lambda s, d: views.classified(s, d, verdicts(s, d)))
-query("st_tumbling", f"WITH {_SM} SELECT date_trunc('day', ts) AS start, count(*) AS n, sum(verdict)::BIGINT AS total FROM sm GROUP BY 1 HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT w FROM wm)")(lambda s, d: views.windowed(s, d, verdicts(s, d), "1 day"))
-for _name in ("st_sliding", "w_live"):
-    query(_name, f"WITH {_SM}, x AS (SELECT date_trunc('hour', ts) - to_hours(k::INT) AS start, verdict FROM sm, range(0, 24) AS r(k)) SELECT start, count(*) AS n, sum(verdict)::BIGINT AS total FROM x GROUP BY 1 HAVING start + INTERVAL 1 DAY <= (SELECT w FROM wm)")(lambda s, d: views.windowed(s, d, verdicts(s, d), "1 day", "1 hour"))
+query("st_classify", f"WITH {_SM} SELECT msg_id, verdict FROM sm")(lambda s, d: views.classified(s, d, manual(s), RULES))
+_RM = f"{_moods(5)}, wm AS (SELECT max(ts) - INTERVAL 1 HOUR AS w FROM mood)"
+query("st_tumbling", f"WITH {_RM}, x AS (SELECT region_id, date_trunc('day', ts)::TIMESTAMP AS start, verdict FROM mood) SELECT region_id, start, count(*) AS n, sum(verdict)::BIGINT AS total FROM x GROUP BY ALL HAVING start + INTERVAL 1 DAY <= (SELECT w FROM wm)")(
+    lambda s, d: views.windowed(s, d, views.scored(s, d, verdicts(s, d)), "1 day")
+)
+_LIVE = f"WITH {_RM}, x AS (SELECT region_id, date_trunc('hour', ts)::TIMESTAMP - to_hours(k::INT) AS start, verdict FROM mood, range(0, 24) AS r(k)) SELECT region_id, start, count(*) AS n, sum(verdict)::BIGINT AS total FROM x GROUP BY ALL HAVING start + INTERVAL 1 DAY <= (SELECT w FROM wm)"
+query("st_sliding", _LIVE)(lambda s, d: views.windowed(s, d, views.scored(s, d, verdicts(s, d)), "1 day", "1 hour"))
+query("w_live", _LIVE)(lambda s, d: views.windowed(s, d, views.classified_live(s, d, manual(s), RULES), "1 day", "1 hour"))  # texts are classified in the stream
 query(
     "st_session",
     f"""WITH {_SM}, g AS (SELECT *, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE OR lag(ts) OVER (PARTITION BY user_id ORDER BY ts) IS NULL THEN 1 ELSE 0 END AS fresh FROM sm),
@@ -205,5 +209,11 @@ k AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED
 SELECT user_id, min(ts) AS start, count(*) AS n, sum(verdict)::BIGINT AS total FROM k GROUP BY user_id, nth HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT w FROM wm)""",
 )(lambda s, d: views.sessions(s, d, verdicts(s, d)))
 query("st_dedup", f"WITH {_EV} SELECT count(DISTINCT msg_id) AS n FROM ev")(lambda s, d: views.deduplicated(s, d).agg(F.count("*").alias("n")))
-query("st_late")(lambda s, d: views.late(s, d))
+query(
+    "st_late",
+    """WITH b AS (SELECT (min(event_id) + max(event_id)) // 2 AS m, max(event_id) AS top, max(ts) - INTERVAL 1 HOUR AS w FROM events),
+k AS (SELECT m, w, (SELECT max(ts) - INTERVAL 1 HOUR FROM events WHERE event_id > m AND event_id <= (m + top) // 2) AS early FROM b),
+x AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, w, event_id > m OR date_trunc('day', ts)::TIMESTAMP + INTERVAL 1 DAY > early AS counted FROM events, k)
+SELECT start, count(*) FILTER (counted) AS n, count(*) FILTER (NOT counted) AS dropped FROM x GROUP BY start, w HAVING start + INTERVAL 1 DAY <= w AND count(*) FILTER (counted) > 0""",
+)(lambda s, d: views.late(s, d))
 query("st_user_mean", f"WITH {_SM}, u AS (SELECT user_id, sum(verdict) AS s, count(*) AS n FROM sm GROUP BY 1) SELECT count(*) AS users, round(100::DOUBLE * avg(s::DOUBLE / n), 6) AS score FROM u")(lambda s, d: views.user_mean(s, d, verdicts(s, d)))

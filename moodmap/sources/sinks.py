@@ -12,9 +12,11 @@ _own: dict[str, str] = {}
 
 
 def folder(spark: SparkSession, label: str) -> str:
-    """A new place in spark.checkpoint.dir, or in a temporary folder where that is unset (tests)."""
+    """A new place in spark.checkpoint.dir, or in a temporary folder where that is unset on a local master (tests)."""
     top = spark.conf.get("spark.checkpoint.dir", None)
     if not top:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         app = spark.sparkContext.applicationId
         if app not in _own:
             _own[app] = tempfile.mkdtemp(prefix="moodmap-shared-")
@@ -25,6 +27,13 @@ def folder(spark: SparkSession, label: str) -> str:
     return at
 
 
+def stored(df: DataFrame, label: str) -> DataFrame:
+    """``df`` written once and read back: what follows does not compute it again, and no lineage is kept."""
+    at = folder(df.sparkSession, label)
+    df.write.parquet(at)
+    return df.sparkSession.read.schema(df.schema).parquet(at)
+
+
 def write_scored(pred: DataFrame, at: str) -> None:
     """Partitioned by day, so later reads of a period skip the other days' files."""
     pred.withColumn("date", F.to_date("ts")).write.partitionBy("date").parquet(at)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -40,19 +40,23 @@ def short(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("msg_id"), F.col("conv_id").alias("user_id"), "text")
 
 
+def points(number: Column) -> dict[str, Column]:
+    """lon and lat of a message, by its number and its user's c_nationkey."""
+
+    def jitter(prime: int) -> Column:
+        return ((number * prime) % 1401 - 700).cast("double") / 1000
+
+    return {"lon": (F.col("c_nationkey") % 5).cast("double") + 0.5 + jitter(7919), "lat": F.floor(F.col("c_nationkey") / 5).cast("double") + 0.5 + jitter(104729)}
+
+
 def located(spark: SparkSession, sf_dir: str) -> DataFrame:
     """msg_id, user_id, ts, doc_id, lon, lat, n_nationkey, located: events with a text by number and a point by the user's nation."""
     documents = table(spark, sf_dir, "documents").agg(F.count("*").alias("n_docs"))
     users = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("user_id"), "c_nationkey", "c_mktsegment")
     e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id").join(users, "user_id").crossJoin(F.broadcast(documents))
-
-    def jitter(prime: int):
-        return ((F.col("event_id") * prime) % 1401 - 700).cast("double") / 1000
-
+    at = points(F.col("event_id"))
     return e.select(
-        F.col("event_id").alias("msg_id"), "user_id", "ts", (F.col("event_id") % F.col("n_docs")).alias("doc_id"),
-        ((F.col("c_nationkey") % 5).cast("double") + 0.5 + jitter(7919)).alias("lon"),
-        (F.floor(F.col("c_nationkey") / 5).cast("double") + 0.5 + jitter(104729)).alias("lat"),
+        F.col("event_id").alias("msg_id"), "user_id", "ts", (F.col("event_id") % F.col("n_docs")).alias("doc_id"), at["lon"].alias("lon"), at["lat"].alias("lat"),
         F.col("c_nationkey").alias("n_nationkey"), "c_mktsegment", (F.col("event_id") % 20 == 0).alias("located"),
     )
 
