@@ -168,9 +168,9 @@ class WordIds:
             out |= self._by_library([x for x in stretches if x not in out])
         return out
 
-    def ids(self, texts: pa.StringArray) -> tuple[bytes, list[int]]:
-        """The ids of all texts in one, and where each text's begin (and the last one's end). Stretches are told apart and put
-        together by Arrow's dictionaries, so that each distinct one is looked up once."""
+    def _looked_up(self, texts: pa.StringArray) -> tuple[np.ndarray, pa.Int32Array, list[bytes]]:
+        """Where each text's stretches begin (and the last one's end), which distinct one each is, and the ids of those. Stretches are
+        told apart by Arrow's dictionaries, so that each distinct one is looked up once."""
         lists = pc.ascii_split_whitespace(texts)
         words = lists.values.dictionary_encode()
         distinct = words.dictionary.to_numpy(zero_copy_only=False).tolist()
@@ -180,10 +180,21 @@ class WordIds:
         for x in new:
             if len(x) > CACHED_CHARS:
                 del self.stretches[x]
+        return lists.offsets.to_numpy(), words.indices, values
+
+    def ids(self, texts: pa.StringArray) -> tuple[bytes, list[int]]:
+        """The ids of all texts in one, and where each text's begin (and the last one's end), put together by Arrow."""
+        at, indices, values = self._looked_up(texts)
         ends = np.cumsum(np.fromiter(map(len, values), np.int64, len(values)) // 4)
         each = pa.LargeListArray.from_arrays(np.concatenate([[0], ends]), pa.array(np.frombuffer(b"".join(values), "<u4")))
-        placed = each.take(words.indices)
-        return placed.values.to_numpy().tobytes(), placed.offsets.to_numpy()[lists.offsets.to_numpy()].tolist()
+        placed = each.take(indices)
+        return placed.values.to_numpy().tobytes(), placed.offsets.to_numpy()[at].tolist()
+
+    def counts(self, texts: pa.StringArray) -> list[int]:
+        """How many ids each text has."""
+        at, indices, values = self._looked_up(texts)
+        each = np.fromiter(map(len, values), np.int64, len(values)) // 4
+        return np.diff(np.concatenate([[0], np.cumsum(each[indices.to_numpy()])])[at]).tolist()
 
 
 _loaded: dict[str, WordIds] = {}

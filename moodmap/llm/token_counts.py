@@ -1,7 +1,8 @@
 """Token counts by overlap resynchronisation.
 
-A text up to ``chunk`` characters is encoded by the tokenizer's library at once. A
-longer one is cut into chunks that overlap; each is encoded with offsets, and
+A text up to ``chunk`` characters is encoded at once, by the tokenizer's library or,
+for a .json file that drops white space, stretch by stretch as ``packing.WordIds``
+does (the same ids; equal stretches of many texts are encoded once). A longer one is cut into chunks that overlap; each is encoded with offsets, and
 neighbours are spliced at a common boundary inside their overlap. A boundary
 counts as proven only where
 
@@ -29,13 +30,16 @@ import hashlib
 import os
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .byte_bpe import vocabulary
 from .common import ship, whole_text
+from .packing import AT_ONCE, WordIds, portions
 
 CHUNK, OVERLAP, AGREE = 8192, 256, 2
 SPACES = " \t\n\r"
@@ -66,12 +70,19 @@ class JsonTokens:
         self.tokenizer = Tokenizer.from_str(content.decode())
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
+        self.words = WordIds(content) if self._drops_blanks() else None
+
+    def _drops_blanks(self) -> bool:
+        one, two, both = (e.ids for e in self.tokenizer.encode_batch(["a", "b", "a \n\t\r\v\f b"], add_special_tokens=False))
+        return one + two == both
 
     def splits(self, before: str, after: str) -> bool:
         return (before in SPACES) != (after in SPACES)
 
-    def counts(self, texts: list[str]) -> list[int]:
-        return [len(e) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    def counts(self, texts: pa.StringArray) -> list[int]:
+        if self.words:
+            return self.words.counts(texts)
+        return [len(e) for e in self.tokenizer.encode_batch_fast(texts.to_pylist(), add_special_tokens=False)]
 
     def chunk(self, text: str) -> JsonChunk:
         return JsonChunk(self.tokenizer.encode(text, add_special_tokens=False))
@@ -110,8 +121,8 @@ class PieceTokens:
     def splits(self, before: str, after: str) -> bool:
         return after == " " and before not in SPACES and not self.joins
 
-    def counts(self, texts: list[str]) -> list[int]:
-        return [len(x) for x in self.processor.encode(texts, num_threads=1)]
+    def counts(self, texts: pa.StringArray) -> list[int]:
+        return [len(x) for x in self.processor.encode(texts.to_pylist(), num_threads=1)]
 
     def chunk(self, text: str) -> PieceChunk:
         return PieceChunk(text, self.processor.encode(text, return_type="proto").pieces)
@@ -171,14 +182,15 @@ def _counted(content: Broadcast, kind: str, limit: int, chunk: int, overlap: int
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         library = loaded(content.value, kind)
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                texts = part.column(1).to_pylist()
-                short = [k for k, t in enumerate(texts) if len(t) <= chunk]
-                n = dict(zip(short, library.counts([texts[k] for k in short]), strict=True))
-                n |= {k: sum(map(len, resynchronised(t, library, chunk, overlap))) for k, t in enumerate(texts) if len(t) > chunk}
-                counts = [n[k] for k in range(len(texts))]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t.encode()) for t in texts], pa.int64()), pa.array(counts, pa.int64()), pa.array([x > limit for x in counts])], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
+            for first, past in portions(batch.column(1), AT_ONCE):
+                texts = pa.concat_arrays([batch.column(1).slice(first, past - first)])
+                long = pc.greater(pc.utf8_length(texts), chunk)
+                counts = np.zeros(len(texts), np.int64)
+                where = long.to_numpy(zero_copy_only=False)
+                counts[~where] = library.counts(texts.filter(pc.invert(long)))
+                counts[where] = [sum(map(len, resynchronised(t.as_py(), library, chunk, overlap))) for t in texts.filter(long)]
+                docs, sizes = batch.column(0).slice(first, past - first), pc.binary_length(texts).cast(pa.int64())
+                yield pa.RecordBatch.from_arrays([docs, sizes, pa.array(counts), pa.array(counts > limit)], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
     return run
 
