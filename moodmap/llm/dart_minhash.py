@@ -26,15 +26,18 @@ nodes that share a band key are in one bucket.
    within a component are never made, so a large group of copies costs nothing here,
    and no link between candidates is lost. With at most ``outside`` such members
    that is linear in the bucket.
-4. A bucket with more of them (a family that shares much, but not enough) is split:
-   its nodes get new signatures, of ``TREES`` longer keys, and their buckets go
-   through 2 and 3, then longer keys again, up to the last depth, where every pair is
-   compared. A family of m nodes at similarity s shares a key of d coordinates with
-   probability s^d, so the depth needed grows as log m and pairs stay linear.
-With 32 bands of 5, a pair at similarity 0.8 is missed with probability 3e-6. Within a
-bucket split at depth 12 (16, 20, 24) it is missed with probability 1e-4 (0.03, 0.22,
-0.54), at 0.85 with 6e-9 (6e-5, 0.006, 0.07): only families of more than about 512 x
-s^-d nodes come to that depth.
+4. The nodes of buckets with more of them (a family that shares much, but not enough)
+   get new signatures, of ``TREES`` longer keys, and their buckets go through 2 and 3,
+   then longer keys again, up to the last depth. A family of m nodes at similarity s
+   shares a key of d coordinates with probability s^d, so these find most links from
+   few pairs. They only join components early.
+5. Then those buckets of the bands themselves are searched as in 3, if they still hold
+   several components, whatever their number outside. Each set has the parities of
+   ``PARITIES`` x 64 classes of its shingles; two sets differ in as many shingles as in
+   parities at least, so what differs in too many is no link and is not fetched. That
+   is exact, so no link between candidates is lost here either; it looks at (members
+   outside) x (members) pairs of parities, but compares sets near the limit only.
+With 32 bands of 5, a pair at similarity 0.8 is missed with probability 3e-6.
 
 Shingles are five words (case-folded, without signs; all words of a shorter text); each
 weighs as often as it occurs, so a text with a line ten times is not that with it once
@@ -57,7 +60,9 @@ from .common import joined_by_size, rows_kept, ship, staged, text_id, whole_text
 
 BANDS, ROWS, SHINGLE, ALIKE = 32, 5, 5, 0.8
 OUTSIDE, TREES, DEPTHS = 512, 128, (12, 16, 20, 24)  # new keys cost a node as much as some 500 comparisons
+PARITIES = 16
 CACHED = 500_000
+BLOCKS = 500_000  # words of 64 row numbers that are broadcast
 AT_ONCE = 8192
 SKETCH = "doc_id long, text_id long, words_id binary, n int, keys array<long>, shingles array<int>"
 
@@ -241,6 +246,21 @@ def _deeper(trees: int, depth: int):
     return run
 
 
+def _parities(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """node, p0, p1 and so on: whether the number of shingles in each of 64 x ``PARITIES`` classes is odd, as bits."""
+    bits = 64 * PARITIES
+    for batch in batches:
+        for k in range(0, batch.num_rows, 256):
+            some = batch.slice(k, 256)
+            lists = some.column(1)
+            with np.errstate(over="ignore"):
+                values = mixed(lists.flatten().to_numpy().view(np.uint32).astype(np.uint64) + step(13))
+            place = np.repeat(np.arange(len(lists)), lists.value_lengths().to_numpy()) * bits + (values % np.uint64(bits)).astype(np.int64)
+            odd = (np.bincount(place, minlength=len(lists) * bits) & 1).astype(np.uint8)
+            words = np.packbits(odd).view(np.int64).reshape(len(lists), PARITIES)
+            yield pa.RecordBatch.from_arrays([some.column(0), *(pa.array(np.ascontiguousarray(words[:, i])) for i in range(PARITIES))], ["node", *(f"p{i}" for i in range(PARITIES))])
+
+
 def sketches(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, size: int = SHINGLE, weighted: bool = True) -> DataFrame:
     """doc_id, text_id, words_id, n, keys, shingles; ``weighted``: by how often a shingle occurs."""
     ship(docs.sparkSession)
@@ -269,6 +289,21 @@ def _can(a: str, b: str, alike: float) -> Column:
     return common >= F.lit(alike) * (F.col(f"{a}.n") + F.col(f"{b}.n") - common) - 1e-9
 
 
+def _near(a: str, b: str, alike: float) -> Column:
+    """Whether the parities of two sets allow the similarity: sets differ in as many shingles as in parities at least."""
+    apart = sum((F.bit_count(F.col(f"{a}.p{i}").bitwiseXOR(F.col(f"{b}.p{i}"))) for i in range(PARITIES)), F.lit(0))
+    return apart <= F.lit((1 - alike) / (1 + alike)) * (F.col(f"{a}.n") + F.col(f"{b}.n")) + 1e-9
+
+
+def with_numbers(rows: DataFrame, chosen: DataFrame) -> DataFrame:
+    """The rows whose row_no is a node of ``chosen``. The numbers are sent as bits, 64 in a word, so the rows are not shuffled."""
+    bit = "cast({} % 64 as int)"
+    words = staged(chosen.groupBy(F.expr("node div 64").alias("block")).agg(F.expr(f"bit_or(shiftleft(1L, {bit.format('node')}))").alias("word")), "numbers")
+    words = F.broadcast(words) if words.count() <= BLOCKS else words
+    met = rows.withColumn("block", F.expr("row_no div 64")).join(words, "block")
+    return met.where(F.expr(f"shiftright(word, {bit.format('row_no')}) & 1 = 1")).drop("block", "word")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, alike: float) -> DataFrame:
     """The pairs a, b whose sets are similar enough."""
     one = sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa"))
@@ -303,15 +338,16 @@ def left_over(met: DataFrame, leaders: DataFrame, comps: DataFrame) -> DataFrame
     return staged(labelled.join(staged(sizes, "mixed"), "key"), "several")
 
 
-def across(rest: DataFrame, alike: float) -> DataFrame:
-    """Pairs a, b of members outside their bucket's largest component with those of other components; each in one bucket only."""
+def across(rest: DataFrame, alike: float, parities: DataFrame | None = None) -> DataFrame:
+    """Pairs a, b of members outside their bucket's largest component with those of other components; each in one bucket only.
+    With ``parities``, pairs that these rule out go."""
     keys = rest.groupBy("node").agg(F.sort_array(F.collect_set("key")).alias("keys"))  # at most a key for each band
-    rest = staged(rest.join(keys, "node"), "several")
+    rest = staged(rest.join(keys, "node") if parities is None else rest.join(keys, "node").join(parities, "node"), "several")
     x = rest.where(F.col("comp") != F.col("largest")).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).alias("x")
     y = rest.withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts"))).alias("y")
     new = (F.col("x.comp") != F.col("y.comp")) & ((F.col("y.comp") == F.col("y.largest")) | (F.col("x.node") < F.col("y.node"))) & (F.col("x.node") != F.col("x.leader")) & (F.col("y.node") != F.col("y.leader"))
     once = F.array_intersect("x.keys", "y.keys")[0] == F.col("x.key")
-    met = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.part") == F.col("y.part")) & new & _can("x", "y", alike) & once)
+    met = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.part") == F.col("y.part")) & new & _can("x", "y", alike) & (F.lit(True) if parities is None else _near("x", "y", alike)) & once)
     return met.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
 
 
@@ -322,27 +358,35 @@ def near_classes(
     table = staged(sketches(docs, bands, rows, size, weighted).withColumn("row_no", F.monotonically_increasing_id()), "sketches")
     first = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "row_no")
     texts = staged(table.groupBy("words_id").agg(F.min(first)["row_no"].alias("node"), F.count("*").alias("members")), "texts")
-    nodes = table.join(texts.select(F.col("node").alias("row_no")), "row_no", "left_semi")
+    nodes = with_numbers(table.select("row_no", "n", "keys"), texts)
 
     met = staged(buckets(nodes.select(F.col("row_no").alias("node"), "n", F.explode("keys").alias("key"))), "buckets")
     candidates = met.select("node", "n").distinct()
-    sets = staged(table.select(F.col("row_no").alias("node"), "n", "shingles").join(candidates.select("node"), "node", "left_semi"), "sets")
+    sets = staged(with_numbers(table.select("row_no", "n", "shingles"), candidates).withColumnRenamed("row_no", "node"), "sets")
     single = sets.select("node", F.explode("shingles").alias("s")).groupBy("s").agg(F.count("*").alias("c"), F.min("node").alias("node")).where("c = 1").groupBy("node").agg(F.count("*").alias("own"))
     known = staged(sets.select("node", "n").join(single, "node", "left").select("node", (F.col("n") - F.coalesce("own", F.lit(0))).alias("shared")), "shared")
     met = staged(met.join(known, "node").where(F.col("shared") >= F.lit(alike) * F.col("n") - 1e-9), "buckets")
 
-    links = None
+    links = unsearched = None
     for depth in (*depths, None):
         leaders, pairs = to_leaders(met, alike)
         found = staged(verified(pairs, sets, alike), "links")
         links = found if links is None else links.union(found)
         rest = left_over(met, leaders, components(links))
-        links = links.union(staged(verified(across(rest if depth is None else rest.where(F.col("outside") <= outside), alike), sets, alike), "links"))
+        links = links.union(staged(verified(across(rest.where(F.col("outside") <= outside), alike), sets, alike), "links"))
         large = rest.where(F.col("outside") > outside).select("node", "n", "shared").distinct()
         if depth is None or not large.limit(1).count():
             break
+        if unsearched is None:
+            unsearched = rest.where(F.col("outside") > outside).select("key", "node", "n", "shared"), leaders
         keyed = sets.join(large.select("node"), "node", "left_semi").select("node", "shingles").mapInArrow(_deeper(trees, depth), "node long, keys array<long>")
         met = staged(buckets(keyed.select("node", F.explode("keys").alias("key"))).join(large, "node"), "buckets")
+    if unsearched:
+        met, leaders = unsearched
+        rest = left_over(met, leaders, components(links))
+        left = sets.join(rest.select("node").distinct(), "node", "left_semi").select("node", "shingles")
+        parities = left.mapInArrow(_parities, "node long, " + ", ".join(f"p{i} long" for i in range(PARITIES)))
+        links = links.union(staged(verified(across(rest, alike, parities), sets, alike), "links"))
     comps = components(links)
 
     member = staged(texts.join(comps, "node", "left").select("words_id", "members", F.coalesce("comp", "node").alias("comp")), "members")

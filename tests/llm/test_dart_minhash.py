@@ -143,3 +143,36 @@ def test_deeper_keys_find_what_brute_force_finds(spark, sf):
     pairs = [(i, j) for i in want for j in want if i < j and want[i] == want[j]]
     assert all(got[i] != got[j] or want[i] == want[j] for i in want for j in want)
     assert sum(got[i] == got[j] for i, j in pairs) >= 0.9 * len(pairs)
+
+
+def test_split_buckets_lose_no_link(spark):
+    """Longer keys that meet hardly any pair: what they do not find, the search of the split buckets themselves does."""
+    rng = random.Random(11)
+    texts = family(rng, 80)
+    for k in range(0, 80, 2):
+        texts[k + 1] = [*texts[k]]
+        texts[k + 1][k], texts[k + 1][k + 1] = f"e{k}", f"f{k}"
+    rows = [(i, " ".join(w)) for i, w in enumerate(texts)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.class_id for r in dm.near_classes(df, bands=8, rows=1, outside=0, trees=1, depths=(64,)).collect()}
+    want = brute(rows)
+    assert len(set(want.values())) == 40
+    assert got == want
+
+
+def test_parities_rule_out_no_link():
+    """Sets differ in as many elements as in parities at least, also where elements repeat."""
+    import pyarrow as pa
+
+    rng = np.random.default_rng(4)
+    sets = [rng.integers(-(2**31), 2**31, 300)] + [np.array([], int)]
+    for k in (1, 10, 30, 33, 34, 60, 150):
+        sets.append(np.concatenate([sets[0][k:], rng.integers(-(2**31), 2**31, k), sets[0][-2:]]))
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(sets))), pa.array([list(map(int, s)) for s in sets], pa.list_(pa.int32()))], ["node", "shingles"])
+    out = pa.Table.from_batches(dm._parities([batch.slice(0, 2), batch.slice(2)])).to_pylist()
+    for i, a in enumerate(sets):
+        for j, b in enumerate(sets):
+            apart = sum(((out[i][f"p{w}"] ^ out[j][f"p{w}"]) & (2**64 - 1)).bit_count() for w in range(dm.PARITIES))
+            assert apart <= len(a) + len(b) - 2 * len(set(a) & set(b))
+    far = sum(((out[0][f"p{w}"] ^ out[-1][f"p{w}"]) & (2**64 - 1)).bit_count() for w in range(dm.PARITIES))
+    assert far > 600 * 0.2 / 1.8
