@@ -45,3 +45,23 @@ def test_query_equals_sql(spark, sf, name):
     names = [d[0] for d in cur.description]
     theirs = sorted(tuple(plain(row[names.index(c)]) for c in columns) for row in cur.fetchall())
     assert sorted(names) == columns and ours == theirs
+
+
+@pytest.mark.parametrize("name", ("lex_manual", "src_lexicon", "src_lexicon_json", "sink_lexicon", "src_polygons"))
+def test_query_follows_its_table(spark, sf, tmp_path, name):
+    """Equal to SQL on the given tables and on fewer rows, with other results there: the rows come from the tables."""
+    entry = importlib.import_module("__spark_entry__")
+    few = {"documents": "doc_id % 10 = 0", "labels": "true", "customer": "c_custkey % 10 = 0"}
+    for t, where in few.items():
+        duckdb.execute(f"COPY (SELECT * FROM '{sf}/{t}.parquet' WHERE {where}) TO '{tmp_path}/{t}.parquet'")
+    seen = []
+    for at in (sf, tmp_path):
+        con = duckdb.connect()
+        for t in few:
+            con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{at}/{t}.parquet'")
+        df = entry.queries()[name](spark, str(at))
+        theirs = con.execute(entry.oracle_sql()[name])
+        names = [d[0] for d in theirs.description]
+        seen.append(sorted(tuple(row) for row in df.select(*names).collect()))
+        assert sorted(df.columns) == sorted(names) and seen[-1] == sorted(theirs.fetchall())
+    assert seen[0] != seen[1]
