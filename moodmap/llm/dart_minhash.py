@@ -62,7 +62,7 @@ BANDS, ROWS, SHINGLE, ALIKE = 32, 5, 5, 0.8
 OUTSIDE, TREES, DEPTHS = 512, 128, (12, 16, 20, 24)  # new keys cost a node as much as some 500 comparisons
 PARITIES = 16
 CACHED = 500_000
-BLOCKS = 500_000  # words of 64 row numbers that are broadcast
+BLOCKS = 2**19  # words of 64 numbers that are broadcast
 AT_ONCE = 8192
 SKETCH = "doc_id long, text_id long, words_id binary, n int, keys array<long>, shingles array<int>"
 
@@ -295,13 +295,14 @@ def _near(a: str, b: str, alike: float) -> Column:
     return apart <= F.lit((1 - alike) / (1 + alike)) * (F.col(f"{a}.n") + F.col(f"{b}.n")) + 1e-9
 
 
-def with_numbers(rows: DataFrame, chosen: DataFrame) -> DataFrame:
-    """The rows whose row_no is a node of ``chosen``. The numbers are sent as bits, 64 in a word, so the rows are not shuffled."""
+def by_bits(rows: DataFrame, number: Column, chosen: Column, among: DataFrame) -> DataFrame:
+    """The rows whose ``number`` is one of ``chosen``, a column of ``among``. These are sent as bits, 64 in a word, so the rows are not shuffled."""
     bit = "cast({} % 64 as int)"
-    words = staged(chosen.groupBy(F.expr("node div 64").alias("block")).agg(F.expr(f"bit_or(shiftleft(1L, {bit.format('node')}))").alias("word")), "numbers")
+    numbers = among.select(chosen.alias("number")).groupBy(F.expr("number div 64").alias("block"))
+    words = staged(numbers.agg(F.expr(f"bit_or(shiftleft(1L, {bit.format('number')}))").alias("word")), "numbers")
     words = F.broadcast(words) if words.count() <= BLOCKS else words
-    met = rows.withColumn("block", F.expr("row_no div 64")).join(words, "block")
-    return met.where(F.expr(f"shiftright(word, {bit.format('row_no')}) & 1 = 1")).drop("block", "word")
+    met = rows.withColumn("number", number).withColumn("block", F.expr("number div 64")).join(words, "block")
+    return met.where(F.expr(f"shiftright(word, {bit.format('number')}) & 1 = 1")).drop("number", "block", "word")
 
 
 def verified(pairs: DataFrame, sets: DataFrame, alike: float) -> DataFrame:
@@ -313,9 +314,11 @@ def verified(pairs: DataFrame, sets: DataFrame, alike: float) -> DataFrame:
 
 
 def buckets(keyed: DataFrame) -> DataFrame:
-    """The rows of keys that several nodes have."""
-    several = keyed.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
-    return keyed.join(staged(several, "several").select("key"), "key")
+    """The rows of keys that several nodes have. Most keys have one node: the others' places in a table of bits tell which rows may stay,
+    so that few are shuffled; the join itself decides."""
+    several = staged(keyed.groupBy("key").agg(F.count("*").alias("members")).where("members > 1").select("key"), "several")
+    place = F.pmod(F.col("key"), F.lit(2 ** min(25, max(12, (8 * several.count()).bit_length()))))
+    return by_bits(keyed, place, place, several).join(several, "key")
 
 
 def to_leaders(met: DataFrame, alike: float) -> tuple[DataFrame, DataFrame]:
@@ -358,11 +361,11 @@ def near_classes(
     table = staged(sketches(docs, bands, rows, size, weighted).withColumn("row_no", F.monotonically_increasing_id()), "sketches")
     first = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "row_no")
     texts = staged(table.groupBy("words_id").agg(F.min(first)["row_no"].alias("node"), F.count("*").alias("members")), "texts")
-    nodes = with_numbers(table.select("row_no", "n", "keys"), texts)
+    nodes = by_bits(table.select("row_no", "n", "keys"), F.col("row_no"), F.col("node"), texts)
 
     met = staged(buckets(nodes.select(F.col("row_no").alias("node"), "n", F.explode("keys").alias("key"))), "buckets")
     candidates = met.select("node", "n").distinct()
-    sets = staged(with_numbers(table.select("row_no", "n", "shingles"), candidates).withColumnRenamed("row_no", "node"), "sets")
+    sets = staged(by_bits(table.select("row_no", "n", "shingles"), F.col("row_no"), F.col("node"), candidates).withColumnRenamed("row_no", "node"), "sets")
     single = sets.select("node", F.explode("shingles").alias("s")).groupBy("s").agg(F.count("*").alias("c"), F.min("node").alias("node")).where("c = 1").groupBy("node").agg(F.count("*").alias("own"))
     known = staged(sets.select("node", "n").join(single, "node", "left").select("node", (F.col("n") - F.coalesce("own", F.lit(0))).alias("shared")), "shared")
     met = staged(met.join(known, "node").where(F.col("shared") >= F.lit(alike) * F.col("n") - 1e-9), "buckets")

@@ -176,3 +176,16 @@ def test_parities_rule_out_no_link():
             assert apart <= len(a) + len(b) - 2 * len(set(a) & set(b))
     far = sum(((out[0][f"p{w}"] ^ out[-1][f"p{w}"]) & (2**64 - 1)).bit_count() for w in range(dm.PARITIES))
     assert far > 600 * 0.2 / 1.8
+
+
+def test_rows_picked_by_bits_are_not_shuffled(spark):
+    """Numbers at the borders of words and of partitions; the rows themselves go through no exchange."""
+    import re
+
+    numbers = [0, 1, 62, 63, 64, 127, 128, 2**33 - 1, 2**33, 2**33 + 63, 2**40 + 5]
+    rows = spark.createDataFrame([(n, "x") for n in numbers], "row_no long, text string")
+    for some in (numbers[::2], numbers[1::2], numbers, []):
+        chosen = spark.createDataFrame([(n,) for n in some * 2] + [(2**50,)], "node long")
+        out = dm.by_bits(rows, dm.F.col("row_no"), dm.F.col("node"), chosen)
+        assert sorted(r.row_no for r in out.collect()) == sorted(some) and out.columns == ["row_no", "text"]
+    assert not re.search(r"Exchange hashpartitioning", out._jdf.queryExecution().executedPlan().toString())
